@@ -6,7 +6,7 @@ def registry():
     import importlib
 
     queries, sql = {}, {}
-    for name in ("license_scan", "url_filter", "ppm_scoring", "language_id", "decontaminate", "piece_codec", "exact_dedup", "html_text", "repeat_removal", "jaccard_join"):
+    for name in ("exact_dedup", "repeat_removal"):
         module = importlib.import_module(f"{__name__}.{name}")
         queries.update({k: v for k, v in vars(module).items() if k.startswith("op") and k[2].isdigit() and callable(v)})
         sql.update(module.SQL)

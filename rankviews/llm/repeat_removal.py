@@ -37,7 +37,7 @@ from .exact_dedup import with_digest
 PERIOD = 133
 #: The perfect difference set modulo 133; each residue but 0 is the difference of one ordered pair.
 COVER = (1, 10, 11, 13, 27, 31, 68, 75, 83, 110, 115, 121)
-CHUNK_BYTES, PART_BYTES, BUCKET_BYTES = 6 << 20, 24 << 20, 6 << 20
+CHUNK_BYTES, PART_BYTES, BUCKET_BYTES = 2 << 20, 24 << 20, 6 << 20
 MULTIPLIER, CHECKER = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
 
 

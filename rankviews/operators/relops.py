@@ -81,10 +81,10 @@ def op_range_source(spark, d):
     return spark.range(1, 101).select("id", (c("id") * c("id")).alias("square"))
 
 
-@op("SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 4) AS net, round(l_extendedprice * (1 - l_discount) * (1 + l_tax), 4) AS gross FROM lineitem")
+@op("SELECT l_orderkey, l_linenumber, round(l_extendedprice * (1 - l_discount), 6) AS net, round(l_extendedprice * (1 - l_discount) * (1 + l_tax), 8) AS gross FROM lineitem")
 def op_project(spark, d):
     net = c("l_extendedprice") * (1 - c("l_discount"))
-    return t(spark, d, "lineitem").select("l_orderkey", "l_linenumber", F.round(net, 4).alias("net"), F.round(net * (1 + c("l_tax")), 4).alias("gross"))
+    return t(spark, d, "lineitem").select("l_orderkey", "l_linenumber", F.round(net, 6).alias("net"), F.round(net * (1 + c("l_tax")), 8).alias("gross"))
 
 
 @op("SELECT o_orderkey, o_totalprice FROM orders WHERE o_totalprice BETWEEN 100000 AND 200000")
@@ -155,9 +155,9 @@ def op_join_semi(spark, d):
     return t(spark, d, "customer").join(t(spark, d, "orders").where("o_totalprice > 300000"), oc(), "left_semi").select("c_custkey")
 
 
-@op("SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)")
+@op("SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey AND o_totalprice > 300000)")
 def op_join_anti(spark, d):
-    return t(spark, d, "customer").join(t(spark, d, "orders"), oc(), "left_anti").select("c_custkey")
+    return t(spark, d, "customer").join(t(spark, d, "orders").where("o_totalprice > 300000"), oc(), "left_anti").select("c_custkey")
 
 
 @op("SELECT n_name, r_name FROM nation CROSS JOIN region")
@@ -186,12 +186,13 @@ def op_join_range(spark, d):
     return o.join(bands, (c("bin") == c("band")) & (c("o_totalprice") >= c("lo")) & (c("o_totalprice") < c("hi"))).groupBy("band").agg(F.count("*").alias("n"))
 
 
-@op("SELECT o_orderkey, count(*) AS n FROM (SELECT o_orderkey, o_orderdate FROM orders WHERE o_orderkey % 50 = 0) o JOIN events e ON e.ts >= o.o_orderdate AND e.ts < o.o_orderdate + INTERVAL 3 DAY GROUP BY o_orderkey")
+@op("SELECT o.day AS order_day, sum(l.n) AS shipped FROM (SELECT DISTINCT date_diff('day', DATE '1970-01-01', CAST(o_orderdate AS DATE)) AS day FROM orders) o JOIN (SELECT date_diff('day', DATE '1970-01-01', CAST(l_shipdate AS DATE)) AS day, count(*) AS n FROM lineitem GROUP BY 1) l ON l.day >= o.day AND l.day < o.day + 7 GROUP BY 1")
 def op_join_interval(spark, d):
-    """Interval join by day buckets: each order goes to the three or four days it may meet."""
-    o = t(spark, d, "orders").where("o_orderkey % 50 = 0").select("o_orderkey", "o_orderdate").withColumn("day", F.explode(F.sequence(F.to_date("o_orderdate"), F.date_add(F.to_date("o_orderdate"), 3))))
-    e = t(spark, d, "events").select("ts", F.to_date("ts").alias("day"))
-    return o.join(e, "day").where((c("ts") >= c("o_orderdate")) & (c("ts") < c("o_orderdate") + F.expr("INTERVAL 3 DAYS"))).groupBy("o_orderkey").agg(F.count("*").alias("n"))
+    """Interval join by buckets of a week: each order day goes to the one or two weeks it may meet."""
+    epoch = F.lit("1970-01-01").cast("date")
+    o = t(spark, d, "orders").select(F.datediff("o_orderdate", epoch).alias("order_day")).distinct().withColumn("week", F.explode(F.array_distinct(F.array(F.floor(c("order_day") / 7), F.floor((c("order_day") + 6) / 7)))))
+    li = t(spark, d, "lineitem").groupBy(F.datediff("l_shipdate", epoch).alias("day")).agg(F.count("*").alias("n")).withColumn("week", F.floor(c("day") / 7))
+    return o.join(li, "week").where((c("day") >= c("order_day")) & (c("day") < c("order_day") + 7)).groupBy("order_day").agg(F.sum("n").alias("shipped"))
 
 
 @op("SELECT e.event_id, max(p.event_id) AS last_purchase FROM events e JOIN events p ON p.user_id = e.user_id AND p.event_type = 'purchase' AND p.event_id <= e.event_id GROUP BY e.event_id")
@@ -251,7 +252,7 @@ def op_agg_grouping_sets(spark, d):
 
 @op("SELECT l_returnflag, count(*) FILTER (WHERE l_linestatus = 'F') AS F, count(*) FILTER (WHERE l_linestatus = 'O') AS O FROM lineitem GROUP BY 1")
 def op_agg_pivot(spark, d):
-    return t(spark, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).agg(F.count("*")).fillna(0)
+    return t(spark, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).agg(F.count(F.lit(1))).fillna(0)
 
 
 @op("SELECT p_partkey, 'p_size' AS attr, CAST(p_size AS DOUBLE) AS x FROM part UNION ALL SELECT p_partkey, 'p_retailprice', p_retailprice FROM part")
@@ -433,10 +434,10 @@ def op_exists(spark, d):
     return spark.sql("SELECT s_suppkey FROM rv_supplier WHERE EXISTS (SELECT 1 FROM rv_lineitem WHERE l_suppkey = s_suppkey AND l_discount > 0.09)")
 
 
-@op("SELECT o_orderkey FROM orders WHERE o_totalprice > (SELECT avg(o_totalprice) * 2 FROM orders)")
+@op("SELECT o_orderkey FROM orders WHERE o_totalprice > (SELECT avg(o_totalprice) * 1.5 FROM orders)")
 def op_scalar_subquery(spark, d):
     t(spark, d, "orders").createOrReplaceTempView("rv_orders")
-    return spark.sql("SELECT o_orderkey FROM rv_orders WHERE o_totalprice > (SELECT avg(o_totalprice) * 2 FROM rv_orders)")
+    return spark.sql("SELECT o_orderkey FROM rv_orders WHERE o_totalprice > (SELECT avg(o_totalprice) * 1.5 FROM rv_orders)")
 
 
 @op("SELECT doc_id FROM documents WHERE doc_id * 2654435761 % 1000 < 100")

@@ -24,10 +24,12 @@ class Hist:
 
     def cdf(self, x):
         """Share of rows at or below x."""
+        x, b = np.asarray(x, float), self.bounds
         cum = np.concatenate([[0.0], np.cumsum(self.masses)])
-        last = np.concatenate([self.bounds[1:] != self.bounds[:-1], [True]])
-        out = np.interp(x, self.bounds[last], cum[last], left=0.0, right=1.0)
-        return np.where(np.asarray(x) < self.bounds[0], 0.0, out)
+        i = np.clip(np.searchsorted(b, x, side="right") - 1, 0, len(self.masses) - 1)  # past a point mass at its place
+        width = b[i + 1] - b[i]
+        share = np.where(width > 0, (x - b[i]) / np.where(width > 0, width, 1.0), 1.0)
+        return np.where(x < b[0], 0.0, np.where(x >= b[-1], 1.0, cum[i] + np.clip(share, 0, 1) * self.masses[i]))
 
     def quantile(self, f):
         """Least x below which a share f of the rows lies."""

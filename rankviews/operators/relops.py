@@ -6,6 +6,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..functions.udfs import cells_udtf
 from ..sources.relations import table as t
 from ..sources.store import new_path
 
@@ -464,15 +465,7 @@ def op_udaf_topk(spark, d):
 
 @op("SELECT i AS cell, CAST(i AS DOUBLE) / 4 AS lo, CAST(i + 1 AS DOUBLE) / 4 AS hi, 0.25 AS mass FROM range(0, 4) AS r(i)")
 def op_udtf_hist_cells(spark, d):
-    from pyspark.sql.functions import udtf
-
-    @udtf(returnType="cell: long, lo: double, hi: double, mass: double")
-    class Cells:
-        def eval(self, bounds):
-            for i in range(len(bounds) - 1):
-                yield i, bounds[i], bounds[i + 1], 1.0 / (len(bounds) - 1)
-
-    return Cells(F.array(*[F.lit(x / 4) for x in range(5)]))
+    return cells_udtf()(F.array(*[F.lit(x / 4) for x in range(5)]))
 
 
 @op("SELECT o_orderpriority AS grp, i AS rank, tid, round(s, 6) AS score FROM (SELECT o_orderpriority, o_orderkey AS tid, o_totalprice * CAST(2.0 AS DOUBLE) AS s, row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey) AS i FROM orders) WHERE i <= 10")

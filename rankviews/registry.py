@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from . import measures, sqlface
 from .functions.scores import angle_expr
+from .functions.udfs import ceiling_udf
 from .model import RankQuery, Unanswerable, View
 from .operators.relops import OPS
 from .plans import histo, lp
@@ -739,6 +740,19 @@ def relative_error_table(spark, d):
 add("relative_error_table", relative_error_table, "SELECT exact, estimate, round(abs(exact - estimate) / nullif(exact, 0), 6) AS error FROM (VALUES " + ", ".join(f"({num(a)}, {num(b)})" for a, b in _ERR) + ") AS t(exact, estimate)")
 
 
+def ceiling_by_depth(spark, d):
+    """Ceiling after each of the first 200 rounds, by the vectorised linear program."""
+    r, q = ask(spark, d, "orders", 50)
+    a, b = (read_prefix(spark, v, 1, 200).select("rank", F.col("score").alias(v.view_id)) for v in views(spark, d, "orders", "ab"))
+    lo, hi = r.box()
+    top = ceiling_udf(r.vector(q.weights), [r.vector(named(r.attrs, VIEWS[2][n])) for n in "ab"], lo, hi)
+    return a.join(b, "rank").select("rank", F.round(top(F.array("a", "b")), 6).alias("ceiling"))
+
+
+_ab = lists_of("orders", ["a", "b"])
+add("ceiling_by_depth", ceiling_by_depth, f"WITH {_ctes_o}, {ranks_sql(_attrs_o, _ab)}, {corner_sql(_attrs_o, _ab, QUERY[2])} SELECT rank, round(ceiling, 6) AS ceiling FROM c WHERE rank <= 200")
+
+
 # ---- experiments without a closed SQL form ---------------------------------------------------------------------
 
 

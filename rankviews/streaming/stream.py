@@ -52,6 +52,21 @@ def maintain_prefix_view(stream: DataFrame, weights: dict[str, float], tid: str,
     return rank_rows(state["view"], k)
 
 
+def maintain_histogram(stream: DataFrame, column: str, buckets: int, k: int = 1000) -> DataFrame:
+    """(i, bound): equi-depth bounds of a growing column; each batch's quantile sketch is merged into the one so far."""
+    spark = stream.sparkSession
+    state: dict[str, DataFrame] = {}
+
+    def merge(batch: DataFrame, _: int) -> None:
+        one = batch.agg(F.kll_sketch_agg_double(F.col(column).cast("double"), F.lit(k)).alias("s"))
+        both = one.unionByName(state["s"]).agg(F.kll_merge_agg_double("s", F.lit(k)).alias("s")) if "s" in state else one
+        state["s"] = kept(both, "sketch")
+
+    stream.writeStream.foreachBatch(merge).option("checkpointLocation", new_path(spark, "stream-state")).trigger(availableNow=True).start().awaitTermination()
+    share = [i / buckets for i in range(buckets + 1)]
+    return state["s"].select(F.posexplode(F.kll_sketch_get_quantile_double("s", F.array(*map(F.lit, share)))).alias("i", "bound"))
+
+
 def windowed_topk(stream: DataFrame, length: str, slide: str | None = None, watermark: str = "1 hour") -> DataFrame:
     """Largest value and its event, and the count, of each window."""
     w = F.window("ts", length, slide) if slide else F.window("ts", length)
@@ -110,7 +125,11 @@ def stream_keyed_topk(spark, d):
     return drained(keyed_topk(source(spark, d), 3), "append").select("user_id", "rank", "event_id")
 
 
-QUERIES = {f.__name__: f for f in (stream_tumbling, stream_sliding, stream_session, stream_watermark_late, stream_dedup, stream_prefix_view, stream_keyed_topk)}
+def stream_histogram(spark, d):
+    return maintain_histogram(source(spark, d), "value", 20).withColumn("bound", F.round("bound", 6))
+
+
+QUERIES = {f.__name__: f for f in (stream_histogram, stream_tumbling, stream_sliding, stream_session, stream_watermark_late, stream_dedup, stream_prefix_view, stream_keyed_topk)}
 DAY = 86400000000
 SQL = {
     "stream_tumbling": f"SELECT epoch_us(ts) // {DAY} * {DAY} AS start_us, count(*) AS n, round(max(value), 6) AS top, arg_max(event_id, value) AS top_id FROM events GROUP BY 1",

@@ -68,9 +68,9 @@ class PrefixReader:
         if not self.local:
             self.frame = self.resolved(depth).groupBy("tid").agg(F.min("pos").alias("pos"), F.first("score").alias("score")).where("score is not null").persist()
             return
-        got = self.resolved(depth).collect()  # at most LOCAL_ROWS rows
-        a = np.array([(x[0], x[1], x[2], x[3]) for x in got], np.int64).reshape(-1, 4)
-        view_score, score = np.array([x[4] for x in got], float), np.array([np.nan if x[5] is None else x[5] for x in got], float)
+        got = self.resolved(depth).toArrow()  # at most LOCAL_ROWS rows
+        a = np.stack([got.column(c).to_numpy().astype(np.int64) for c in ("pos", "view", "rank", "tid")], 1)
+        view_score, score = (got.column(c).to_numpy().astype(float) for c in ("view_score", "score"))  # null: nan
         order = np.argsort(a[:, 0], kind="stable")
         a, view_score, score = a[order], view_score[order], score[order]
         self.scores = [view_score[a[:, 1] == i] for i in range(len(self.views))]

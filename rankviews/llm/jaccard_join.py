@@ -20,6 +20,7 @@ shingle; rows with equal doc_id count as one document; a null doc_id links with
 from __future__ import annotations
 
 import hashlib
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -33,6 +34,9 @@ from .common import as_bytes, batches_by_bytes, components, mix64, stored, table
 
 SKETCH = 1 << 17
 MAX_MATCHES = 8
+#: Expected partners a rare shingle has by chance, and the price of verifying a candidate of n shingles against that of
+#: reading one posting (two sets travel for it, so n).
+RARE_MATCHES, VERIFY_PRICE = 0.2, 1.0
 BLOCK = 128
 GROUP_BYTES = 4 << 20
 
@@ -44,7 +48,7 @@ class ShingleHasher:
         self.k, self.words = k, {}
 
     def _ids(self, tokens):
-        if len(self.words) > 2_000_000:
+        if len(self.words) > 300_000:
             self.words.clear()
         known = self.words
         for w in set(tokens).difference(known):
@@ -58,8 +62,8 @@ class ShingleHasher:
         flat = self._ids([w for s in split for w in s])
         k, n = self.k, len(flat)
         h = mix64(flat + np.uint64(k))
-        for j in range(1, k):
-            h[: n - j] = mix64(h[: max(n - j, 0)] * np.uint64(31) + flat[j:])
+        for j in range(1, min(k, n)):
+            h[: n - j] = mix64(h[: n - j] * np.uint64(31) + flat[j:])
         ends = np.cumsum(count)
         owner = np.repeat(np.arange(len(texts)), count)
         good = np.arange(n) + k <= ends[owner] if n else np.zeros(0, bool)
@@ -89,14 +93,14 @@ def adaptive_prefixes(h: np.ndarray, ends: np.ndarray, counts: np.ndarray, perce
     order = np.lexsort((h, freq, owner))
     h = h[order]
     noise = int(np.median(counts))
-    postings = np.maximum(freq[order] - noise, 0)
+    postings = np.maximum(freq[order] - noise, 0) + RARE_MATCHES
     reach = np.concatenate([[0], np.cumsum(postings)])
     need = least_overlap(n, percent)
     cost = []
     for m in range(1, MAX_MATCHES + 1):
         upto = starts + np.minimum(n - need + m, n)
         read = (reach[upto] - reach[starts]).astype(float)
-        cost.append(np.where(m <= np.maximum(need, 1), read + read / m * (n / 16.0) + m, np.inf))
+        cost.append(np.where(m <= np.maximum(need, 1), read + read / m * (n * VERIFY_PRICE) + m, np.inf))
     matches = np.argmin(np.array(cost), 0) + 1 if len(n) else np.zeros(0, np.int64)
     length = np.minimum(n - need + matches, n)
     return matches, [h[s : s + p].view(np.int64) for s, p in zip(starts, length, strict=True)]
@@ -121,7 +125,7 @@ def signature(h: np.ndarray) -> bytes:
 
 SUMMARY = pa.schema([("doc", pa.int64()), ("sig", pa.binary()), ("n", pa.int64()), ("counts", pa.list_(pa.int32()))])
 PREFIX = pa.schema([("doc", pa.int64()), ("sig", pa.binary()), ("n", pa.int64()), ("l", pa.int32()), ("tok", pa.list_(pa.int64()))])
-SETS = pa.schema([("doc", pa.int64()), ("blk", pa.int64()), ("n", pa.int64()), ("items", pa.binary())])
+SETS = pa.schema([("doc", pa.int64()), ("items", pa.binary())])
 
 
 def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id") -> DataFrame:
@@ -175,19 +179,20 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
     near = near.withColumn("blk", F.xxhash64("near", F.floor(F.row_number().over(Window.partitionBy("near").orderBy("doc")) / BLOCK)))
     near = stored(near.select("doc", "blk"))
 
+    postings = stored(postings.join(near, "doc"))
+
     def ship(it):
         hasher = ShingleHasher(k)
         for batch in it:
-            blk = batch.column(2).to_pylist()
-            for a, b in ((i, min(i + 500, len(blk))) for i in range(0, len(blk), 500)):
-                low = as_bytes(pc.ascii_lower(batch.column(1).slice(a, b - a)))
-                h, ends = hasher(low)
+            low = as_bytes(pc.ascii_lower(batch.column(1)))
+            for a, b in batches_by_bytes(low):
+                h, ends = hasher(low[a:b])
                 s = np.concatenate([[0], ends])
-                yield pa.RecordBatch.from_pydict({"doc": batch.column(0).slice(a, b - a), "blk": blk[a:b], "n": np.diff(s), "items": [h[x:y].tobytes() for x, y in zip(s, ends)]}, schema=SETS)
+                yield pa.RecordBatch.from_pydict({"doc": batch.column(0).slice(a, b - a), "items": [h[x:y].tobytes() for x, y in zip(s, ends)]}, schema=SETS)
 
-    some = texts.where("text is not null").join(near.withColumnRenamed("doc", "__d"), F.col("doc") == F.col("__d")).select("doc", "text", "blk")
-    sets = stored(some.mapInArrow(ship, "doc long, blk long, n long, items binary").dropDuplicates(["doc", "items"]))
-    postings = stored(postings.join(near, "doc"))
+    def needed(pairs: pd.DataFrame) -> pd.DataFrame:
+        every = np.unique(np.concatenate([pairs["a"].to_numpy(np.int64), *(np.frombuffer(x, np.int64) for x in pairs["bs"])]))
+        return pd.DataFrame({"g": pairs["g"].iat[0], "doc": every})
 
     def check(pairs: pd.DataFrame, items: pd.DataFrame) -> pd.DataFrame:
         have: dict[int, list] = {}
@@ -200,12 +205,23 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
                     out.append((a, b))
         return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
 
+    known: list[DataFrame] = []  # the sets of documents that were in a candidate pair so far
+
     def verified(pairs: DataFrame) -> DataFrame:
-        """Links among pairs(g, blk_a, blk_b, a, bs); every set goes once to each group g that needs its block."""
-        pairs = stored(pairs)
-        need = pairs.select(F.col("g").alias("g"), F.col("blk_a").alias("blk")).unionByName(pairs.select("g", F.col("blk_b").alias("blk"))).distinct()
-        there = need.join(sets, "blk").select(F.col("g").alias("g"), F.col("doc").alias("doc"), "items")
-        return stored(pairs.select("g", "a", "bs").groupBy("g").cogroup(there.groupBy("g")).applyInPandas(check, "a long, b long"))
+        """Links among pairs(g, a, bs); every set goes once to each group g that needs it."""
+        pairs = stored(pairs.select("g", "a", "bs"))
+        need = stored(pairs.groupBy("g").applyInPandas(needed, "g long, doc long"))
+        new = need.select("doc").distinct()
+        for old in known:
+            new = new.join(old.select("doc"), "doc", "left_anti")
+        new = stored(new)
+        if new.count():
+            some = texts.where("text is not null").join(new.withColumnRenamed("doc", "__d"), F.col("doc") == F.col("__d"), "left_semi")
+            known.append(stored(some.mapInArrow(ship, "doc long, items binary").dropDuplicates(["doc", "items"])))
+        if not known:
+            return spark.createDataFrame([], "a long, b long")
+        there = reduce(DataFrame.unionByName, known).join(need, "doc").select(F.col("g").alias("g"), F.col("doc").alias("doc"), "items")
+        return stored(pairs.groupBy("g").cogroup(there.groupBy("g")).applyInPandas(check, "a long, b long"))
 
     group_of = F.pmod(F.xxhash64(F.least("blk_a", "blk_b"), F.greatest("blk_a", "blk_b")), F.lit(groups))
     links, roots = None, None
@@ -222,11 +238,12 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
 
     for step in range(2):
         now = labelled()
-        me = F.struct("doc", "root", "n", "blk")
+        me = F.struct("doc", "root", "n", "l", "blk")
         hubs = now.groupBy("tok").agg((F.min_by(me, "doc") if step == 0 else F.min_by(me, F.struct(F.xxhash64("doc"), "doc"))).alias("hub"), F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("tok", "hub")
         star = now.join(hubs, "tok").where("root <> hub.root and 100 * n >= hub.n * {0} and 100 * hub.n >= n * {0}".format(percent))
-        star = star.select(F.col("hub.blk").alias("blk_a"), F.col("blk").alias("blk_b"), F.col("hub.doc").alias("a"), F.col("doc").alias("b")).distinct().withColumn("g", group_of)
-        star = star.mapInPandas(packed, "blk_a long, blk_b long, a long, g long, bs binary")
+        star = star.select(F.col("hub.blk").alias("blk_a"), F.col("blk").alias("blk_b"), F.col("hub.doc").alias("a"), F.col("doc").alias("b"), F.least("l", "hub.l").alias("l"))
+        star = star.groupBy("blk_a", "blk_b", "a", "b", "l").count().where("count >= l").select(group_of.alias("g"), "a", "b")
+        star = star.mapInPandas(packed, "g long, a long, bs binary")
         found = verified(star)
         links = found if links is None else links.unionByName(found)
         if step == 0:  # hubs are smallest, so the smallest neighbour is a good first label (any known link may be used)

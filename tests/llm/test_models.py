@@ -66,7 +66,8 @@ def test_probabilities_sum_to_one():
 
 
 def test_adaptive_code_learns():
-    assert ppm.adaptive_bits(b"abcabcabc" * 20) < ppm.adaptive_bits(bytes(random.Random(1).randrange(97, 123) for _ in range(180))) / 4
+    r = random.Random(1)
+    assert ppm.adaptive_bits(b"abcabcabc" * 20) < ppm.adaptive_bits(bytes(r.randrange(97, 123) for _ in range(180))) / 4
 
 
 def test_scores_of_documents(docs_of, prose):

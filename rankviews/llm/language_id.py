@@ -7,7 +7,7 @@ text is one gather and one mean over the whole of it. A temperature is fitted on
 and with it the confidence below which a text is rejected.
 
 The classifier is fitted on a bounded sample of labelled rows (SAMPLE_ROWS; the rows with the smallest hash of doc_id,
-text and lang), the only use of a sample here; every row and whole text is scored.
+lang and length), the only use of a sample here; every row and whole text is scored.
 
 Defined cases: null text, or one without a letter, is `und` with score 0 and is rejected; no labelled row: everything
 is `und`; ties go to the alphabetically first language; empty tables give no rows; other columns are never read.
@@ -129,7 +129,11 @@ def held_out(modulus: int = 3, remainder: int = 1) -> Column:
 
 def fit(docs: DataFrame) -> SubwordModel | None:
     """Train on at most SAMPLE_ROWS labelled rows of docs(doc_id, text, lang)."""
-    named = docs.where("lang is not null and text is not null").select("text", "lang", F.xxhash64("doc_id", "text", "lang").alias("h"))
+    named = docs.where("lang is not null and text is not null").select("text", "lang", F.xxhash64("doc_id", "lang", F.octet_length("text")).alias("h"))
+    # only hashes compete for a place, texts of the chosen rows are read after that
+    last = named.select("h").orderBy("h").limit(SAMPLE_ROWS).agg(F.max("h")).first()[0]
+    if last is None:
+        return None
 
     def bags(it):
         make = Features()
@@ -145,8 +149,8 @@ def fit(docs: DataFrame) -> SubwordModel | None:
                     out["counts"].append(c.astype(np.int32).tobytes())
             yield pa.RecordBatch.from_pydict(out, schema=pa.schema([("lang", pa.string()), ("rows", pa.binary()), ("counts", pa.binary())]))
 
-    # at most SAMPLE_ROWS bags of at most ROWS features come to the driver
-    chosen = named.orderBy("h", "text").limit(SAMPLE_ROWS).repartition(8).select("text", "lang")
+    # SAMPLE_ROWS bags (and rows of equal id, lang and length) of at most ROWS features come to the driver
+    chosen = named.where(F.col("h") <= F.lit(last)).select("text", "lang")
     got = sorted(map(tuple, chosen.mapInArrow(bags, "lang string, rows binary, counts binary").collect()))
     if not got:
         return None

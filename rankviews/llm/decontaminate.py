@@ -161,7 +161,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
             known: dict = {}
             kind = pa.list_(pa.struct([("item_id", pa.int64()), ("similarity", pa.float64()), ("first_word", pa.int64()), ("n_words", pa.int64())]))
             for batch in it:
-                if len(known) > 2_000_000:
+                if len(known) > 300_000:
                     known.clear()
                 found = [[{"item_id": i, "similarity": s, "first_word": a, "n_words": k} for i, s, a, k in index.value.matches(t, known)] for t in batch.column(position).to_pylist()]
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(found, kind)], schema.fieldNames())

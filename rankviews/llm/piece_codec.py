@@ -27,7 +27,7 @@ MARK = "▁".encode()
 WORD = re.compile(rb" *[^ ]+| +")
 SLICE_BYTES = 2 << 20
 LONG_WORD = 64
-CACHE_WORDS = 400_000
+CACHE_WORDS = 150_000
 
 
 def default_vocabulary() -> str:

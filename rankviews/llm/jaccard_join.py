@@ -246,10 +246,7 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
         star = star.mapInPandas(packed, "g long, a long, bs binary")
         found = verified(star)
         links = found if links is None else links.unionByName(found)
-        if step == 0:  # hubs are smallest, so the smallest neighbour is a good first label (any known link may be used)
-            roots = stored(links.select(F.greatest("a", "b").alias("node"), F.least("a", "b").alias("root")).groupBy("node").agg(F.min("root").alias("root")))
-        else:
-            roots = stored(components(links, spark))
+        roots = stored(near_roots(links))
 
     # all pairs of a posting list in different components, block by block
     now = labelled()
@@ -303,6 +300,14 @@ def _similar(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
     return 100 * shared >= percent * (len(x) + len(y) - shared)
 
 
+def near_roots(links: DataFrame) -> DataFrame:
+    """(node, root): a smaller node that is known to be connected, followed once more. Any known link may be used to skip
+    pairs, so these need not be the components yet; the stars of the smallest hubs are whole after this."""
+    first = links.select(F.greatest("a", "b").alias("node"), F.least("a", "b").alias("up")).groupBy("node").agg(F.min("up").alias("up"))
+    again = first.select(F.col("node").alias("up"), F.col("up").alias("top"))
+    return first.join(again, "up", "left").select("node", F.coalesce("top", "up").alias("root"))
+
+
 def keep_one_of_each(docs: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
     """docs without the rows that are near copies of a row that stays: of each component the smallest doc_id."""
     roots = linked(docs, k, percent).where("doc is not null and doc <> root").select(F.col("doc").alias("__doc")).distinct()

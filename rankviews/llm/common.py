@@ -8,6 +8,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -78,6 +79,44 @@ def mix64(x: np.ndarray) -> np.ndarray:
     return x
 
 
+STORE = "chunk long, ids array<long>, flags array<boolean>, lengths binary, blob binary"
+
+
+def chunk_store(rows: DataFrame, chunk_bytes: int) -> DataFrame:
+    """rows(id, flag, text) packed into chunks of about chunk_bytes, compressed, one row each (STORE).
+
+    Texts aren't shuffled: a task packs what it reads. The table is written once to the shared folder, bucketed by
+    chunk, so that what belongs to a chunk can be brought to it without moving the texts again.
+    """
+    spark = rows.sparkSession
+    kind = pa.schema([("chunk", pa.int64()), ("ids", pa.list_(pa.int64())), ("flags", pa.list_(pa.bool_())), ("lengths", pa.binary()), ("blob", pa.binary())])
+
+    def pack(it):
+        from pyspark import TaskContext
+
+        made = TaskContext.get().partitionId() << 24
+        for batch in it:
+            ids, flags, texts = batch.column(0), batch.column(1), as_bytes(batch.column(2))
+            for a, b in batches_by_bytes(texts, chunk_bytes):
+                blob = zstandard.ZstdCompressor(level=1).compress(b"".join(texts[a:b]))
+                sizes = np.array([len(t) for t in texts[a:b]], np.int64).tobytes()
+                yield pa.RecordBatch.from_pydict({"chunk": [made], "ids": [ids.slice(a, b - a).to_pylist()], "flags": [flags.slice(a, b - a).to_pylist()], "lengths": [sizes], "blob": [blob]}, schema=kind)
+                made += 1
+
+    name = f"rankviews_chunks_{uuid.uuid4().hex}"
+    buckets = min(10_000, 2 + text_bytes(rows) // (4 * chunk_bytes))
+    rows.mapInArrow(pack, STORE).write.bucketBy(buckets, "chunk").option("path", f"{scratch_root(spark)}/{name}").saveAsTable(name)
+    return spark.table(name)
+
+
+def chunk_texts(row) -> list[bytes]:
+    """The texts of one chunk."""
+    sizes = np.frombuffer(row.lengths, np.int64)
+    data = zstandard.ZstdDecompressor().decompress(row.blob, max_output_size=int(sizes.sum()) + 1)
+    ends = np.cumsum(sizes).tolist()
+    return [data[e - n : e] for e, n in zip(ends, sizes.tolist(), strict=True)]
+
+
 def text_bytes(docs: DataFrame, column: str = "text") -> int:
     """Total bytes of a text column over all rows (1 at least)."""
     return int(docs.agg(F.sum(F.octet_length(column))).first()[0] or 0) + 1

@@ -24,14 +24,18 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
+import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import as_bytes, batches_by_bytes, stored, table, text_bytes
+from .common import as_bytes, batches_by_bytes, chunk_store, chunk_texts, mix64, stored, table, text_bytes
 
-ORDER = 4
+ORDER = 5
 END = 255
-MAX_NODES = 1 << 15
+MAX_NODES = 1 << 16
+#: Each follower of a context gives this part of one count to the escape.
+DISCOUNT = 0.5
 CHUNK_BYTES = 4 << 20
 ALPHA = 0.1
 
@@ -72,10 +76,18 @@ class Trie:
         sizes = [len(o) for o in order_ok]
         first = np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64)
         nodes = int(first[-1])
-        self.child = np.full((nodes, 256), -1, np.int32)
-        table_ = np.zeros((nodes, 256))
+        # bytes that never occur in training cost the same everywhere and share the last column
+        known = [grams & np.uint64(255), *((c >> np.uint64(8 * i)) & np.uint64(255) for k, c in enumerate(order_ok) for i in range(k))]
+        used = np.unique(np.concatenate([np.unique(x) for x in known])).astype(np.int64)
+        width = len(used) + 1
+        self.column = np.full(256, width - 1, np.int64)
+        self.column[used] = np.arange(width - 1)
+        self.weight = np.ones(width)
+        self.weight[-1] = 256 - len(used)
+        self.child = np.full((nodes, width), -1, np.int32)
+        table_ = np.zeros((nodes, width))
         parent = np.zeros(nodes, np.int64)
-        symbol = (grams & np.uint64(255)).astype(np.int64)
+        symbol = self.column[(grams & np.uint64(255)).astype(np.int64)]
         for k in range(order + 1):
             ctx = (grams >> np.uint64(8)) & np.uint64((1 << (8 * k)) - 1) if k else np.zeros(len(grams), np.uint64)
             if not sizes[k]:
@@ -87,18 +99,17 @@ class Trie:
                 shorter = order_ok[k] & np.uint64((1 << (8 * (k - 1))) - 1)
                 up = first[k - 1] + np.searchsorted(order_ok[k - 1], shorter)
                 parent[first[k] : first[k + 1]] = up
-                self.child[up, (order_ok[k] >> np.uint64(8 * (k - 1))).astype(np.int64)] = np.arange(first[k], first[k + 1])
+                self.child[up, self.column[(order_ok[k] >> np.uint64(8 * (k - 1))).astype(np.int64)]] = np.arange(first[k], first[k + 1])
         seen = table_ > 0
-        self.cost = np.empty((nodes, 256), np.float32)
+        self.cost = np.empty((nodes, width), np.float32)
         for a in range(0, nodes, 2048):
             v = np.arange(a, min(a + 2048, nodes))
-            self.cost[v] = self._excluding(v, np.zeros((len(v), 256), bool), table_, seen, parent)
+            self.cost[v] = self._excluding(v, np.zeros((len(v), width), bool), table_, seen, parent)
         self.nodes, self.order = nodes, order
 
-    @staticmethod
-    def _excluding(node, excluded, table_, seen, parent):
+    def _excluding(self, node, excluded, table_, seen, parent):
         """log10 chance of each byte at `node` (and below it) when `excluded` bytes can't come."""
-        out = np.zeros((len(node), 256))
+        out = np.zeros(excluded.shape)
         carried = np.zeros(len(node))
         node, gone, open_ = node.copy(), excluded.copy(), np.ones(len(node), bool)
         done = excluded.copy()
@@ -108,9 +119,9 @@ class Trie:
             total, distinct = counts.sum(1), here.sum(1)
             none = distinct == 0
             with np.errstate(divide="ignore", invalid="ignore"):
-                p = np.log10(counts / (total + distinct)[:, None])
-                esc = np.log10(distinct / (total + distinct))
-            rest = 256 - (gone | here).sum(1)
+                p = np.log10((counts - DISCOUNT) / total[:, None])
+                esc = np.log10(DISCOUNT * distinct / total)
+            rest = ~(gone | here) @ self.weight
             last = rest == 0
             with np.errstate(divide="ignore", invalid="ignore"):
                 p = np.where((last & ~none)[:, None], np.log10(counts / total[:, None]), p)
@@ -123,7 +134,7 @@ class Trie:
             finish = open_ & root
             if finish.any():
                 left = ~gone & finish[:, None] & ~done
-                size = np.maximum(left.sum(1), 1)
+                size = np.maximum(left @ self.weight, 1)
                 out[left] = np.broadcast_to((carried - np.log10(size))[:, None], out.shape)[left]
                 done |= left
             open_ &= ~root
@@ -136,16 +147,17 @@ class Trie:
         n = len(data) - 1
         starts = np.concatenate([[0], ends[:-1]])
         offset = np.arange(n) - np.repeat(starts, ends - starts)
+        data, child, width = self.column[data], self.child.ravel(), self.child.shape[1]
         node = np.zeros(n, np.int64)
         open_ = np.ones(n, bool)
         for k in range(1, self.order + 1):
-            before = np.full(n, END, np.int64)
+            before = np.full(n, self.column[END], np.int64)
             before[k:] = data[1 : n - k + 1]
-            before[offset < k] = END
-            nxt = self.child[node, before]
+            before[offset < k] = self.column[END]
+            nxt = child.take(node * width + before)
             open_ &= nxt >= 0
             node = np.where(open_, nxt, node)
-        cost = self.cost[node, data[1:]].astype(np.float64)
+        cost = self.cost.ravel().take(node * width + data[1:]).astype(np.float64)
         return np.add.reduceat(cost, starts) if len(texts) else np.zeros(0)
 
 
@@ -166,9 +178,9 @@ def adaptive_bits(text: bytes, order: int = ORDER) -> float:
                 continue
             last = len(gone) + distinct == 256
             if s in open_:
-                found = open_[s] / (total + (0 if last else distinct))
+                found = open_[s] / total if last else (open_[s] - DISCOUNT) / total
                 break
-            bits -= np.log2(distinct / (total + distinct))
+            bits -= np.log2(DISCOUNT * distinct / total)
             gone |= set(open_)
         bits -= np.log2(found if found else 1 / (256 - len(gone)))
         for k in range(min(order, len(past)) + 1):
@@ -177,7 +189,6 @@ def adaptive_bits(text: bytes, order: int = ORDER) -> float:
     return float(bits)
 
 
-GRAMS = pa.schema([("gram", pa.int64()), ("n", pa.int64())])
 
 
 def _low(batch, i):
@@ -185,109 +196,181 @@ def _low(batch, i):
     return as_bytes(text if pa.types.is_null(text.type) else pc.ascii_lower(text))
 
 
+GRAM_BUCKETS, BATCH_BYTES, FAN_IN = 64, 4 << 20, 64
+PACKED = pa.schema([("bucket", pa.int32()), ("part", pa.int64()), ("grams", pa.binary()), ("counts", pa.binary())])
+
+
+def _pack_grams(g: np.ndarray, n: np.ndarray):
+    """(bucket, grams, counts): grams of a bucket share hashes of their last two context bytes; sorted, as differences."""
+    bucket = (mix64((g >> np.uint64(8)) & np.uint64(0xFFFF)) % np.uint64(GRAM_BUCKETS)).astype(np.int64)
+    order = np.lexsort((g, bucket))
+    cut = np.searchsorted(bucket[order], np.arange(GRAM_BUCKETS + 1))
+    for b in np.flatnonzero(np.diff(cut)):
+        rows = order[cut[b] : cut[b + 1]]
+        yield int(b), _squeeze(np.diff(g[rows], prepend=np.uint64(0)).tobytes()), _squeeze(n[rows].astype(np.int64).tobytes())
+
+
+def _merge_grams(rows: pd.DataFrame):
+    g = np.concatenate([np.cumsum(np.frombuffer(_open(x), np.uint64), dtype=np.uint64) for x in rows["grams"]])
+    n = np.concatenate([np.frombuffer(_open(x), np.int64) for x in rows["counts"]])
+    u, of = np.unique(g, return_inverse=True)
+    return u, np.bincount(of, n, len(u)).astype(np.int64)
+
+
+def _squeeze(data: bytes) -> bytes:
+    return zstandard.ZstdCompressor(level=1).compress(data)
+
+
+def _open(data: bytes) -> bytes:
+    return zstandard.ZstdDecompressor().decompressobj().decompress(data)
+
+
 def train(texts: DataFrame, order: int = ORDER, max_nodes: int = MAX_NODES) -> Trie:
-    """The trie of all rows of texts(text). Grams are counted by the executors; those kept come to the driver.
+    """The trie of all rows of texts(text).
 
-    The number of grams is bounded by the alphabet (a gram is order+1 bytes); to bound it for any input, a gram comes
-    only if its context is one of the max_nodes most frequent, or as part of its longest kept suffix.
+    Grams are counted over all texts, in sorted compressed packets that are merged bucket by bucket (in a tree of
+    FAN_IN for many packets). To the driver come the max_nodes most frequent contexts and the grams cut to them.
     """
     def count(it):
         for batch in it:
             low = _low(batch, 0)
-            for a, b in batches_by_bytes(low, 16 << 20):
-                g, n = gram_counts(low[a:b], order)
-                yield pa.RecordBatch.from_pydict({"gram": g.view(np.int64), "n": n}, schema=GRAMS)
-
-    grams = stored(texts.select("text").mapInArrow(count, "gram long, n long").groupBy("gram").agg(F.sum("n").alias("n")))
-    kept = None
-    for k in range(1, order + 1):
-        mask = (1 << (8 * k)) - 1
-        ctx = grams.groupBy(F.shiftrightunsigned("gram", 8).bitwiseAND(F.lit(mask)).alias("ctx")).agg(F.sum("n").alias("n")).withColumn("k", F.lit(k))
-        kept = ctx if kept is None else kept.unionByName(ctx)
-    top = kept.orderBy(F.col("n").desc(), "k", "ctx").limit(max_nodes)
+            for a, b in batches_by_bytes(low, BATCH_BYTES):
+                packets = list(_pack_grams(*gram_counts(low[a:b], order)))
+                part = int.from_bytes(packets[0][1][-7:], "little") if packets else 0  # any number that spreads
+                yield pa.RecordBatch.from_pydict({"bucket": [p[0] for p in packets], "part": [part] * len(packets), "grams": [p[1] for p in packets], "counts": [p[2] for p in packets]}, schema=PACKED)
+
+    def merge(rows: pd.DataFrame) -> pd.DataFrame:
+        u, n = _merge_grams(rows)
+        return pd.DataFrame([(rows["bucket"].iat[0], rows["part"].iat[0], _squeeze(np.diff(u, prepend=np.uint64(0)).tobytes()), _squeeze(n.tobytes()))], columns=["bucket", "part", "grams", "counts"])
+
+    kind = "bucket int, part long, grams binary, counts binary"
+    grams, width = texts.select("text").mapInArrow(count, kind), text_bytes(texts) // BATCH_BYTES + 16
+    while True:
+        width = -(-width // FAN_IN)
+        grams = grams.withColumn("part", F.pmod(F.col("part"), F.lit(width))).groupBy("bucket", "part").applyInPandas(merge, kind)
+        if width == 1:
+            break
+    grams = stored(grams)
+
+    def contexts(it):
+        for pdf in it:
+            for row in pdf.itertuples():
+                u, n = _merge_grams(pd.DataFrame([row._asdict()]))
+                for k in range(1, order + 1):
+                    c, of = np.unique((u >> np.uint64(8)) & np.uint64((1 << (8 * k)) - 1), return_inverse=True)
+                    total = np.bincount(of, n, len(c)).astype(np.int64)
+                    top = np.argsort(-total, kind="stable")[:max_nodes]
+                    yield pd.DataFrame({"k": k, "ctx": c[top].view(np.int64), "n": total[top]})
+
+    # a context of two bytes or more lies in one bucket; those of one byte are summed over the buckets
+    found = grams.mapInPandas(contexts, "k int, ctx long, n long").groupBy("k", "ctx").agg(F.sum("n").alias("n"))
     known: dict[int, list] = {k: [] for k in range(1, order + 1)}
-    for r in top.toPandas().itertuples():  # max_nodes rows
-        known[int(r.k)].append(int(r.ctx))
+    for k, c, _ in found.orderBy(F.col("n").desc(), "k", "ctx").limit(max_nodes).collect():  # max_nodes rows
+        known[k].append(c)
     arrays = {k: np.sort(np.array(v, np.uint64)) for k, v in known.items()}
 
     def shorten(it):  # each gram is cut to its longest kept context: at most max_nodes * 256 sums come back
         for pdf in it:
-            g = pdf["gram"].to_numpy(np.int64).view(np.uint64)
-            ctx, out, at = g >> np.uint64(8), g & np.uint64(255), np.zeros(len(g), np.int64)
-            done = np.zeros(len(g), bool)
-            for k in range(order, 0, -1):
-                part = ctx & np.uint64((1 << (8 * k)) - 1)
-                a = arrays[k]
-                if len(a):
-                    hit = (a[np.minimum(np.searchsorted(a, part), len(a) - 1)] == part) & ~done
-                    out[hit] |= part[hit] << np.uint64(8)
-                    at[hit] = k
-                    done |= hit
-            yield pd.DataFrame({"gram": out.view(np.int64), "k": at, "n": pdf["n"]})
-
-    short = grams.mapInPandas(shorten, "gram long, k long, n long").groupBy("gram", "k").agg(F.sum("n").alias("n")).toPandas()
-    return Trie(short["gram"].to_numpy(np.int64).view(np.uint64), short["k"].to_numpy(np.int64), short["n"].to_numpy(np.float64), arrays, order)
+            for row in pdf.itertuples():
+                g, n = _merge_grams(pd.DataFrame([row._asdict()]))
+                ctx, out, at = g >> np.uint64(8), g & np.uint64(255), np.zeros(len(g), np.int64)
+                done = np.zeros(len(g), bool)
+                for k in range(order, 0, -1):
+                    part = ctx & np.uint64((1 << (8 * k)) - 1)
+                    a = arrays[k]
+                    if len(a):
+                        hit = (a[np.minimum(np.searchsorted(a, part), len(a) - 1)] == part) & ~done
+                        out[hit] |= part[hit] << np.uint64(8)
+                        at[hit] = k
+                        done |= hit
+                u, of = np.unique(out * np.uint64(8) + at.astype(np.uint64), return_inverse=True)
+                yield pd.DataFrame({"gram": (u >> np.uint64(3)).view(np.int64), "k": (u & np.uint64(7)).astype(np.int64), "n": np.bincount(of, n, len(u)).astype(np.int64)})
+
+    short = grams.mapInPandas(shorten, "gram long, k long, n long").groupBy("gram", "k").agg(F.sum("n").alias("n")).toArrow()
+    g, k, n = (short.column(c).to_numpy().astype(np.int64) for c in ("gram", "k", "n"))
+    return Trie(g.view(np.uint64), k, n.astype(float), arrays, order)
 
 
 def in_training() -> F.Column:
     return F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(10)) != 0, F.lit(True))
 
 
+def deal_words(words: list[bytes], buckets: int) -> list[tuple[int, list[bytes]]]:
+    """Distinct words by bucket, in order."""
+    words = sorted(words)
+    of = np.fromiter((xxhash.xxh64_intdigest(w) % buckets for w in words), np.int64, len(words))
+    order = np.argsort(of, kind="stable")
+    cut = np.flatnonzero(np.concatenate([[True], np.diff(of[order]) > 0, [True]])) if len(words) else [0]
+    return [(int(of[order[s]]), [words[i] for i in order[s:e]]) for s, e in zip(cut[:-1], cut[1:], strict=True)]
+
+
+PACKET = "chunk long, bucket int, words binary, counts binary"
+REPLY = "chunk long, bucket int, counts binary, total long, kinds long"
+
+
+def _sum_bucket(rows: pd.DataFrame) -> pd.DataFrame:
+    """One bucket of the lexicon: corpus counts of its words, sent back to the chunks that asked."""
+    total: Counter = Counter()
+    lists = [_open(w).split(b"\n") for w in rows["words"]]
+    for words, counts in zip(lists, rows["counts"], strict=True):
+        for w, c in zip(words, np.frombuffer(_open(counts), np.int64).tolist(), strict=True):
+            total[w] += c
+    out = [(c, b, _squeeze(np.array([total[w] for w in words], np.int64).tobytes()), 0, 0) for c, b, words in zip(rows["chunk"], rows["bucket"], lists, strict=True)]
+    out.append((None, rows["bucket"].iat[0], None, sum(total.values()), sum(c > 0 for c in total.values())))
+    out = pd.DataFrame(out, columns=["chunk", "bucket", "counts", "total", "kinds"])
+    return out.astype({"chunk": "Int64"})
+
+
 def score_documents(docs: DataFrame) -> DataFrame:
     """Per row of docs(doc_id, text): doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
-    Tokens of a chunk of documents are joined with the corpus counts once for each distinct token of the chunk.
+    Every chunk of documents sends its distinct words (with their counts in its training rows) to the lexicon buckets
+    and gets their corpus counts back; neither texts nor single tokens are shuffled.
     """
-    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").alias("text")).withColumn("train", in_training())
-    model = train(source.where("train"))
+    source = docs.select(F.col("doc_id").cast("long").alias("id"), in_training().alias("flag"), F.col("text").alias("text"))
+    model = train(source.where("flag"))
     # the fitted trie: at most MAX_NODES + 1 rows of 256 costs and children
     trie = docs.sparkSession.sparkContext.broadcast(model)
-    chunks = 1 + text_bytes(docs) // CHUNK_BYTES
-    dealt = source.withColumn("chunk", F.pmod(F.xxhash64("doc_id", F.octet_length("text")), F.lit(chunks)))
-
-    def words_of(rows: pd.DataFrame) -> pd.DataFrame:
-        """One row a distinct token of the chunk, with its count in training; then one row a document."""
-        count: Counter = Counter()
-        known: set = set()
-        ends = int(rows["train"].sum())
-        low = [(t or "").encode("utf-8", "replace").lower() for t in rows["text"]]
-        for t, own in zip(low, rows["train"], strict=True):
-            parts = t.split()
-            if own:
-                count.update(parts)
-            else:
-                known.update(parts)
-        tokens = list(known.union(count))
-        out = pd.DataFrame({"tok": [*tokens, None], "n": [*(count.get(w, 0) for w in tokens), ends]})
-        out["chunk"] = rows["chunk"].iat[0]
-        return out
+    buckets = 1 + text_bytes(docs) // CHUNK_BYTES
+    store = chunk_store(source, CHUNK_BYTES)
 
-    words = stored(dealt.groupBy("chunk").applyInPandas(words_of, "tok binary, n long, chunk long"))
-    totals = words.groupBy("tok").agg(F.sum("n").alias("c"))
-    # N and V (the end is a token, of null spelling here)
-    n_all, n_distinct = totals.agg(F.coalesce(F.sum("c"), F.lit(0)), F.coalesce(F.sum((F.col("c") > 0).cast("long")), F.lit(0))).first()
-    n_end = words.where("tok is null").agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
-    lexicon = words.where("tok is not null").select("chunk", "tok").join(totals.where("tok is not null and c > 0"), "tok")
-    floor = np.log10(ALPHA / (n_all + ALPHA * (n_distinct + 1)))
-
-    def score(rows: pd.DataFrame, lex: pd.DataFrame) -> pd.DataFrame:
-        weight = dict(zip(lex["tok"], lex["c"], strict=True)) if len(lex) else {}
-        low = [(t or "").encode("utf-8", "replace").lower() for t in rows["text"]]
-        base, size, n_known = [], [], []
-        log = {c: float(np.log10((c + ALPHA) / (n_all + ALPHA * (n_distinct + 1)))) for c in {*weight.values(), n_end}}
-        for t in low:
-            parts = t.split()
-            got = [weight.get(w, 0) for w in parts]
-            k = sum(1 for c in got if c)
-            base.append(sum(log[c] for c in got if c) + (len(parts) - k) * floor + (log[n_end] if n_end else floor))
-            size.append(len(parts) + 1)
-            n_known.append(k + (n_end > 0))
-        out = pd.DataFrame({"doc_id": rows["doc_id"], "held_out": ~rows["train"], "n_tokens": size, "n_known": n_known, "base_score": base})
-        out["train_tokens"] = n_all
-        out["score"] = np.concatenate([trie.value.score(low[a:b]) for a, b in batches_by_bytes(low)]) if low else []
-        return out[["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"]]
-
-    return dealt.groupBy("chunk").cogroup(lexicon.groupBy("chunk")).applyInPandas(score, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    def ask(it):
+        for pdf in it:
+            for row in pdf.itertuples():
+                count: Counter = Counter()
+                other: set = set()
+                for t, own in zip(chunk_texts(row), row.flags, strict=True):
+                    (count if own else other).update(t.lower().split())
+                packets = deal_words(list(other.union(count)), buckets)
+                yield pd.DataFrame([(row.chunk, b, _squeeze(b"\n".join(w)), _squeeze(np.array([count.get(x, 0) for x in w], np.int64).tobytes())) for b, w in packets], columns=["chunk", "bucket", "words", "counts"])
+
+    replies = stored(store.mapInPandas(ask, PACKET).groupBy("bucket").applyInPandas(_sum_bucket, REPLY))
+    n_words, kinds = replies.where("chunk is null").agg(F.coalesce(F.sum("total"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))).first()
+    n_end = source.where("flag").count()
+    n_all, n_kinds = n_words + n_end, kinds + (n_end > 0)
+    log = lambda c: np.log10((c + ALPHA) / (n_all + ALPHA * (n_kinds + 1)))
+
+    def score(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        out = []
+        for row in left.itertuples():
+            low = [t.lower() for t in chunk_texts(row)]
+            split = [t.split() for t in low]
+            packets = dict(deal_words(list({w for s in split for w in s}), buckets))
+            weight: dict[bytes, tuple] = {}
+            for r in right.itertuples() if len(right) else ():
+                c = np.frombuffer(_open(r.counts), np.int64)
+                weight.update(zip(packets[r.bucket], zip(log(c).tolist(), (c > 0).tolist(), strict=True), strict=True))
+            base, known = [], []
+            for s in split:
+                got = [weight[w] for w in s]
+                base.append(sum(x for x, _ in got) + float(log(n_end)))
+                known.append(sum(k for _, k in got) + (n_end > 0))
+            values = np.concatenate([trie.value.score(low[a:b]) for a, b in batches_by_bytes(low, 1 << 20)])
+            out.append(pd.DataFrame({"doc_id": pd.array(list(row.ids), "Int64"), "held_out": [not f for f in row.flags], "n_tokens": [len(s) + 1 for s in split], "n_known": known, "train_tokens": n_all, "base_score": base, "score": values}))
+        return pd.concat(out) if out else pd.DataFrame(columns=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
+
+    answers = replies.where("chunk is not null").select("chunk", "bucket", "counts")
+    return store.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInPandas(score, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
 
 
 def op3_ppm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -5,12 +5,14 @@ The trie holds every byte context of up to ORDER bytes of the training texts wit
 coded (estimated by the number of distinct followers) and the next shorter context is tried without the bytes already
 excluded, down to a uniform choice among the bytes never excluded. In a pretrained trie a byte that follows a long
 context also follows its suffixes, so exclusion only subtracts what the longer node holds; every (node, byte) cost is
-then a fixed number and the whole walk folds into one table: node of the context, times next byte, gives the code
-length. Each text ends with an end symbol (byte 255, which UTF-8 never uses).
+then a fixed number and the whole walk folds into one number for each gram (ORDER bytes of context, next byte). Each
+text ends with an end symbol (byte 255, which UTF-8 never uses).
 
-MAX_NODES bounds the table that goes to the executors: if more contexts exist, the ones seen most often stay
-(a context never stays without its suffixes, as those are seen at least as often). `adaptive_bits` is the plain
-adaptive form for single texts.
+No context is dropped: the trie is a table of gram counts in buckets by the last two bytes of the context, so all
+suffixes of two bytes or more of a context lie in its own bucket, and the counts after no byte and after one byte (at
+most 65,536 byte pairs) go to every bucket. Each chunk of documents sends its distinct grams to the buckets and gets
+their costs back. `Trie` is the dense form of one small trie in memory, `adaptive_bits` the plain adaptive form for
+single texts.
 
 Defined cases: null text counts as empty (one end symbol, one token); a null doc_id is in training (its remainder is
 null); no training row: uniform bytes, and the base score is computed with N = V = 0; repeated rows count each.
@@ -22,18 +24,15 @@ from collections import Counter
 
 import numpy as np
 import pandas as pd
-import pyarrow as pa
-import pyarrow.compute as pc
 import xxhash
 import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import as_bytes, batches_by_bytes, chunk_store, chunk_texts, mix64, stored, table, text_bytes
+from .common import batches_by_bytes, chunk_store, chunk_texts, mix64, stored, table, text_bytes
 
 ORDER = 5
 END = 255
-MAX_NODES = 1 << 16
 #: Each follower of a context gives this part of one count to the escape.
 DISCOUNT = 0.5
 CHUNK_BYTES = 4 << 20
@@ -46,8 +45,8 @@ def joined(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
     return data, np.cumsum([len(t) + 1 for t in texts])
 
 
-def gram_counts(texts: list[bytes], order: int = ORDER) -> tuple[np.ndarray, np.ndarray]:
-    """Packed (context bytes up to the text's start, symbol) grams of order+1 bytes and their counts."""
+def gram_keys(texts: list[bytes], order: int = ORDER) -> np.ndarray:
+    """Packed (context bytes up to the text's start, symbol) gram of order+1 bytes at each byte and end of the texts."""
     data, ends = joined(texts)
     n = len(data) - 1
     offset = np.arange(n) - np.repeat(np.concatenate([[0], ends[:-1]]), np.diff(np.concatenate([[0], ends])))
@@ -56,7 +55,12 @@ def gram_counts(texts: list[bytes], order: int = ORDER) -> tuple[np.ndarray, np.
         before = np.full(n, END, np.uint64)  # bytes before the text are taken as END, so every context is full
         before[k:] = data[1 : n - k + 1]
         key |= np.where(offset >= k, before, np.uint64(END)) << np.uint64(8 * k)
-    return np.unique(key, return_counts=True)
+    return key
+
+
+def gram_counts(texts: list[bytes], order: int = ORDER) -> tuple[np.ndarray, np.ndarray]:
+    """The distinct grams and their counts."""
+    return np.unique(gram_keys(texts, order), return_counts=True)
 
 
 class Trie:
@@ -161,6 +165,12 @@ class Trie:
         return np.add.reduceat(cost, starts) if len(texts) else np.zeros(0)
 
 
+def text_scores(texts: list[bytes], price, order: int = ORDER) -> np.ndarray:
+    """log10 probability of each whole text and its end, by the price of its grams."""
+    _, ends = joined(texts)
+    return np.add.reduceat(price[gram_keys(texts, order)].astype(np.float64), np.concatenate([[0], ends[:-1]]))
+
+
 def adaptive_bits(text: bytes, order: int = ORDER) -> float:
     """Code length in bits of one text and its end by the adaptive model that starts empty."""
     nodes: dict[bytes, Counter] = {}
@@ -189,32 +199,110 @@ def adaptive_bits(text: bytes, order: int = ORDER) -> float:
     return float(bits)
 
 
+GRAM_BUCKETS, BUCKET_BYTES, FAN_IN = 64, 1 << 30, 64
+#: About so many bytes of documents ask one copy of the trie.
+PART_BYTES = 256 << 20
 
 
-def _low(batch, i):
-    text = batch.column(i)
-    return as_bytes(text if pa.types.is_null(text.type) else pc.ascii_lower(text))
+def _last(k: int) -> np.uint64:
+    return np.uint64((1 << (8 * k)) - 1)
 
 
-GRAM_BUCKETS, BATCH_BYTES, FAN_IN = 64, 4 << 20, 64
-PACKED = pa.schema([("bucket", pa.int32()), ("part", pa.int64()), ("grams", pa.binary()), ("counts", pa.binary())])
+class GramCosts:
+    """All grams of some contexts, cut to every length, and what a byte costs after them.
 
+    `pairs` has the counts of (byte before, symbol) over the whole corpus. A node keeps the count of its followers,
+    their number, and the count that its followers have in the next shorter context: that is what exclusion subtracts.
+    """
 
-def _pack_grams(g: np.ndarray, n: np.ndarray):
+    def __init__(self, grams: np.ndarray, counts: np.ndarray, pairs: tuple[np.ndarray, np.ndarray], order: int = ORDER):
+        self.order, self.levels = order, []
+        for k in range(order + 1):
+            source, weight = pairs if k < 2 else (grams, counts)
+            g, of = np.unique(source & _last(k + 1), return_inverse=True)
+            n = np.bincount(of, weight, len(g))
+            ctx, first = np.unique(g >> np.uint64(8), return_index=True)
+            total, shared = (np.add.reduceat(x, first) if len(g) else np.zeros(0) for x in (n, self._shorter(g, k) if k else n))
+            self.levels.append((g, n, ctx, total, np.diff(first, append=len(g)), shared))
+
+    def _shorter(self, g: np.ndarray, k: int) -> np.ndarray:
+        """Count of each gram when its context loses its oldest byte (such a gram always exists)."""
+        keys, n = self.levels[k - 1][:2]
+        return n[np.searchsorted(keys, g & _last(k))]
+
+    def log10(self, asked: np.ndarray) -> np.ndarray:
+        """log10 chance of the symbol of each asked gram of order+1 bytes. UTF-8 never uses all 256 symbols."""
+        out = np.zeros(len(asked))
+        rest = np.arange(len(asked))  # not coded yet
+        gone, lost = np.zeros(len(asked), np.int64), np.zeros(len(asked))  # excluded: bytes, and their count here
+        for k in range(self.order, -1, -1):
+            g, n, ctx, total, kinds, shared = self.levels[k]
+            if not len(g):
+                continue
+            q = asked[rest]
+            node = np.minimum(np.searchsorted(ctx, c := (q >> np.uint64(8)) & _last(k)), len(ctx) - 1)
+            known = ctx[node] == c
+            gram = np.minimum(np.searchsorted(g, key := q & _last(k + 1)), len(g) - 1)
+            here = g[gram] == key
+            left, new = total[node] - lost, kinds[node] - gone
+            out[rest[here]] += np.log10((n[gram[here]] - DISCOUNT) / left[here])
+            escape = known & ~here & (new > 0)
+            out[rest[escape]] += np.log10(DISCOUNT * new[escape] / left[escape])
+            gone, lost = (np.where(known, x[node], 0)[~here] for x in (kinds, shared))
+            rest = rest[~here]
+        out[rest] -= np.log10(256 - gone)
+        return out
+
+
+class GramTable:
+    """Values by gram: a hashed table; grams that lose their place to another are searched."""
+
+    def __init__(self, keys: np.ndarray, values: np.ndarray):
+        self.keys, self.values = keys, values
+        self.shift = np.uint64(62 - len(keys).bit_length())
+        slot = self._slot(keys)
+        self.at = np.zeros(1 << (64 - int(self.shift)), np.int32)
+        self.at[slot] = np.arange(len(keys), dtype=np.int32)
+        out = np.flatnonzero(self.at[slot] != np.arange(len(keys)))
+        self.other = out[np.argsort(keys[out])]
+        self.other_keys = keys[self.other]
+
+    def _slot(self, keys: np.ndarray) -> np.ndarray:
+        return (keys * np.uint64(0x9E3779B97F4A7C15)) >> self.shift
+
+    def __getitem__(self, keys: np.ndarray) -> np.ndarray:
+        """Every key must be in the table."""
+        at = self.at.take(self._slot(keys))
+        miss = np.flatnonzero(self.keys.take(at) != keys)
+        at[miss] = self.other[np.searchsorted(self.other_keys, keys[miss])]
+        return self.values.take(at)
+
+
+def _pack_grams(g: np.ndarray, n: np.ndarray, buckets: int):
     """(bucket, grams, counts): grams of a bucket share hashes of their last two context bytes; sorted, as differences."""
-    bucket = (mix64((g >> np.uint64(8)) & np.uint64(0xFFFF)) % np.uint64(GRAM_BUCKETS)).astype(np.int64)
-    order = np.lexsort((g, bucket))
-    cut = np.searchsorted(bucket[order], np.arange(GRAM_BUCKETS + 1))
+    bucket = (mix64((g >> np.uint64(8)) & np.uint64(0xFFFF)) % np.uint64(buckets)).astype(np.uint16)
+    order = np.argsort(bucket, kind="stable")
+    cut = np.searchsorted(bucket[order], np.arange(buckets + 1))
     for b in np.flatnonzero(np.diff(cut)):
         rows = order[cut[b] : cut[b + 1]]
-        yield int(b), _squeeze(np.diff(g[rows], prepend=np.uint64(0)).tobytes()), _squeeze(n[rows].astype(np.int64).tobytes())
+        yield int(b), _pack(g[rows]), _squeeze(n[rows].astype(np.int64).tobytes())
+
+
+def _pack(g: np.ndarray) -> bytes:
+    return _squeeze(np.diff(g, prepend=np.uint64(0)).tobytes())
 
 
-def _merge_grams(rows: pd.DataFrame):
-    g = np.concatenate([np.cumsum(np.frombuffer(_open(x), np.uint64), dtype=np.uint64) for x in rows["grams"]])
-    n = np.concatenate([np.frombuffer(_open(x), np.int64) for x in rows["counts"]])
+def _unpack(data: bytes) -> np.ndarray:
+    return np.cumsum(np.frombuffer(_open(data), np.uint64), dtype=np.uint64)
+
+
+def _merge_grams(grams, counts):
+    """The distinct grams of packets with their counts; those that training never saw are left out."""
+    g = np.concatenate([_unpack(x) for x in grams])
+    n = np.concatenate([np.frombuffer(_open(x), np.int64) for x in counts])
     u, of = np.unique(g, return_inverse=True)
-    return u, np.bincount(of, n, len(u)).astype(np.int64)
+    n = np.bincount(of, n, len(u)).astype(np.int64)
+    return u[n > 0], n[n > 0]
 
 
 def _squeeze(data: bytes) -> bytes:
@@ -225,70 +313,77 @@ def _open(data: bytes) -> bytes:
     return zstandard.ZstdDecompressor().decompressobj().decompress(data)
 
 
-def train(texts: DataFrame, order: int = ORDER, max_nodes: int = MAX_NODES) -> Trie:
-    """The trie of all rows of texts(text).
+GRAMS = "chunk long, bucket int, grams binary, counts binary"
+COSTS = "chunk long, bucket int, grams binary, costs binary"
+
+
+def chunk_grams(store: DataFrame, size: int, order: int = ORDER) -> DataFrame:
+    """The distinct grams of each chunk of a chunk_store, with their counts in its rows in training (GRAMS)."""
+    buckets = min(1 << 16, GRAM_BUCKETS + size // BUCKET_BYTES)
 
-    Grams are counted over all texts, in sorted compressed packets that are merged bucket by bucket (in a tree of
-    FAN_IN for many packets). To the driver come the max_nodes most frequent contexts and the grams cut to them.
-    """
     def count(it):
-        for batch in it:
-            low = _low(batch, 0)
-            for a, b in batches_by_bytes(low, BATCH_BYTES):
-                packets = list(_pack_grams(*gram_counts(low[a:b], order)))
-                part = int.from_bytes(packets[0][1][-7:], "little") if packets else 0  # any number that spreads
-                yield pa.RecordBatch.from_pydict({"bucket": [p[0] for p in packets], "part": [part] * len(packets), "grams": [p[1] for p in packets], "counts": [p[2] for p in packets]}, schema=PACKED)
+        for pdf in it:
+            for row in pdf.itertuples():
+                low, keys = [t.lower() for t in chunk_texts(row)], []
+                for a, b in batches_by_bytes(low, 1 << 20):
+                    own = np.repeat(np.array(row.flags[a:b], np.uint64), [len(t) + 1 for t in low[a:b]])
+                    keys.append(gram_keys(low[a:b], order) << np.uint64(1) | own)
+                u, n = np.unique(np.concatenate(keys), return_counts=True)
+                n[u & np.uint64(1) == 0] = 0
+                u >>= np.uint64(1)
+                first = np.flatnonzero(np.concatenate([[True], u[1:] != u[:-1]]))
+                packets = _pack_grams(u[first], np.add.reduceat(n, first), buckets)
+                yield pd.DataFrame([(row.chunk, *p) for p in packets], columns=["chunk", "bucket", "grams", "counts"])
+
+    return stored(store.mapInPandas(count, GRAMS))
+
+
+def train(grams: DataFrame, size: int) -> DataFrame:
+    """The whole trie from chunk_grams over size bytes of text: one packet (bucket, grams, counts) a bucket.
 
+    Packets are merged bucket by bucket, in a tree of FAN_IN for many packets.
+    """
     def merge(rows: pd.DataFrame) -> pd.DataFrame:
-        u, n = _merge_grams(rows)
-        return pd.DataFrame([(rows["bucket"].iat[0], rows["part"].iat[0], _squeeze(np.diff(u, prepend=np.uint64(0)).tobytes()), _squeeze(n.tobytes()))], columns=["bucket", "part", "grams", "counts"])
+        u, n = _merge_grams(rows["grams"], rows["counts"])
+        return pd.DataFrame([(rows["bucket"].iat[0], rows["part"].iat[0], _pack(u), _squeeze(n.tobytes()))], columns=["bucket", "part", "grams", "counts"])
 
-    kind = "bucket int, part long, grams binary, counts binary"
-    grams, width = texts.select("text").mapInArrow(count, kind), text_bytes(texts) // BATCH_BYTES + 16
+    trie, width = grams.withColumn("part", F.xxhash64("chunk")).drop("chunk"), size // CHUNK_BYTES + 16
     while True:
         width = -(-width // FAN_IN)
-        grams = grams.withColumn("part", F.pmod(F.col("part"), F.lit(width))).groupBy("bucket", "part").applyInPandas(merge, kind)
+        trie = trie.withColumn("part", F.pmod(F.col("part"), F.lit(width))).groupBy("bucket", "part").applyInPandas(merge, "bucket int, part long, grams binary, counts binary")
         if width == 1:
             break
-    grams = stored(grams)
+    return stored(trie.drop("part"))
 
-    def contexts(it):
-        for pdf in it:
-            for row in pdf.itertuples():
-                u, n = _merge_grams(pd.DataFrame([row._asdict()]))
-                for k in range(1, order + 1):
-                    c, of = np.unique((u >> np.uint64(8)) & np.uint64((1 << (8 * k)) - 1), return_inverse=True)
-                    total = np.bincount(of, n, len(c)).astype(np.int64)
-                    top = np.argsort(-total, kind="stable")[:max_nodes]
-                    yield pd.DataFrame({"k": k, "ctx": c[top].view(np.int64), "n": total[top]})
-
-    # a context of two bytes or more lies in one bucket; those of one byte are summed over the buckets
-    found = grams.mapInPandas(contexts, "k int, ctx long, n long").groupBy("k", "ctx").agg(F.sum("n").alias("n"))
-    known: dict[int, list] = {k: [] for k in range(1, order + 1)}
-    for k, c, _ in found.orderBy(F.col("n").desc(), "k", "ctx").limit(max_nodes).collect():  # max_nodes rows
-        known[k].append(c)
-    arrays = {k: np.sort(np.array(v, np.uint64)) for k, v in known.items()}
-
-    def shorten(it):  # each gram is cut to its longest kept context: at most max_nodes * 256 sums come back
+
+def byte_pairs(trie: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """(byte before, symbol) over all buckets and their counts: at most 65,536 rows come to the driver."""
+    def cut(it):
         for pdf in it:
             for row in pdf.itertuples():
-                g, n = _merge_grams(pd.DataFrame([row._asdict()]))
-                ctx, out, at = g >> np.uint64(8), g & np.uint64(255), np.zeros(len(g), np.int64)
-                done = np.zeros(len(g), bool)
-                for k in range(order, 0, -1):
-                    part = ctx & np.uint64((1 << (8 * k)) - 1)
-                    a = arrays[k]
-                    if len(a):
-                        hit = (a[np.minimum(np.searchsorted(a, part), len(a) - 1)] == part) & ~done
-                        out[hit] |= part[hit] << np.uint64(8)
-                        at[hit] = k
-                        done |= hit
-                u, of = np.unique(out * np.uint64(8) + at.astype(np.uint64), return_inverse=True)
-                yield pd.DataFrame({"gram": (u >> np.uint64(3)).view(np.int64), "k": (u & np.uint64(7)).astype(np.int64), "n": np.bincount(of, n, len(u)).astype(np.int64)})
-
-    short = grams.mapInPandas(shorten, "gram long, k long, n long").groupBy("gram", "k").agg(F.sum("n").alias("n")).toArrow()
-    g, k, n = (short.column(c).to_numpy().astype(np.int64) for c in ("gram", "k", "n"))
-    return Trie(g.view(np.uint64), k, n.astype(float), arrays, order)
+                u, of = np.unique((g := _unpack(row.grams)) & _last(2), return_inverse=True)
+                yield pd.DataFrame({"pair": u.astype(np.int64), "n": np.bincount(of, np.frombuffer(_open(row.counts), np.int64), len(u)).astype(np.int64)})
+
+    rows = trie.mapInPandas(cut, "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
+    return rows.column("pair").to_numpy().astype(np.uint64), rows.column("n").to_numpy().astype(float)
+
+
+def gram_costs(grams: DataFrame, trie: DataFrame, size: int, order: int = ORDER) -> DataFrame:
+    """The cost of every gram of every chunk (COSTS), from the bucket of the trie that holds its contexts."""
+    pairs = byte_pairs(trie)
+    parts = 1 + size // PART_BYTES
+
+    def answer(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        if left.empty:
+            return pd.DataFrame(columns=["chunk", "bucket", "grams", "costs"])
+        g, n = _merge_grams(right["grams"], right["counts"]) if len(right) else (np.zeros(0, np.uint64), np.zeros(0))
+        known = GramCosts(g, n, pairs, order)
+        costs = [_squeeze(known.log10(_unpack(x)).astype(np.float32).tobytes()) for x in left["grams"]]
+        return pd.DataFrame({"chunk": left["chunk"], "bucket": left["bucket"], "grams": left["grams"], "costs": costs})
+
+    asked = grams.select("chunk", "bucket", "grams", F.pmod(F.xxhash64("chunk"), F.lit(parts)).alias("part"))
+    copies = trie.withColumn("part", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(parts - 1).cast("long"))))
+    return asked.groupBy("bucket", "part").cogroup(copies.groupBy("bucket", "part")).applyInPandas(answer, COSTS)
 
 
 def in_training() -> F.Column:
@@ -324,15 +419,15 @@ def _sum_bucket(rows: pd.DataFrame) -> pd.DataFrame:
 def score_documents(docs: DataFrame) -> DataFrame:
     """Per row of docs(doc_id, text): doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score.
 
-    Every chunk of documents sends its distinct words (with their counts in its training rows) to the lexicon buckets
-    and gets their corpus counts back; neither texts nor single tokens are shuffled.
+    Every chunk of documents sends its distinct words and grams (with their counts in its training rows) to the buckets
+    of the lexicon and the trie and gets corpus counts and costs back; neither texts nor single tokens are shuffled.
     """
     source = docs.select(F.col("doc_id").cast("long").alias("id"), in_training().alias("flag"), F.col("text").alias("text"))
-    model = train(source.where("flag"))
-    # the fitted trie: at most MAX_NODES + 1 rows of 256 costs and children
-    trie = docs.sparkSession.sparkContext.broadcast(model)
-    buckets = 1 + text_bytes(docs) // CHUNK_BYTES
+    size = text_bytes(docs)
+    buckets = 1 + size // CHUNK_BYTES
     store = chunk_store(source, CHUNK_BYTES)
+    grams = chunk_grams(store, size)
+    costs = gram_costs(grams, train(grams, size), size)
 
     def ask(it):
         for pdf in it:
@@ -357,19 +452,22 @@ def score_documents(docs: DataFrame) -> DataFrame:
             split = [t.split() for t in low]
             packets = dict(deal_words(list({w for s in split for w in s}), buckets))
             weight: dict[bytes, tuple] = {}
-            for r in right.itertuples() if len(right) else ():
+            for r in right[right["grams"].isna()].itertuples() if len(right) else ():
                 c = np.frombuffer(_open(r.counts), np.int64)
                 weight.update(zip(packets[r.bucket], zip(log(c).tolist(), (c > 0).tolist(), strict=True), strict=True))
+            told = right[right["grams"].notna()]
+            price = GramTable(np.concatenate([_unpack(x) for x in told["grams"]]), np.concatenate([np.frombuffer(_open(x), np.float32) for x in told["counts"]]))
             base, known = [], []
             for s in split:
                 got = [weight[w] for w in s]
                 base.append(sum(x for x, _ in got) + float(log(n_end)))
                 known.append(sum(k for _, k in got) + (n_end > 0))
-            values = np.concatenate([trie.value.score(low[a:b]) for a, b in batches_by_bytes(low, 1 << 20)])
+            values = np.concatenate([text_scores(low[a:b], price) for a, b in batches_by_bytes(low, 1 << 20)])
             out.append(pd.DataFrame({"doc_id": pd.array(list(row.ids), "Int64"), "held_out": [not f for f in row.flags], "n_tokens": [len(s) + 1 for s in split], "n_known": known, "train_tokens": n_all, "base_score": base, "score": values}))
         return pd.concat(out) if out else pd.DataFrame(columns=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
 
-    answers = replies.where("chunk is not null").select("chunk", "bucket", "counts")
+    answers = replies.where("chunk is not null").select("chunk", "bucket", F.lit(None).cast("binary").alias("grams"), "counts")
+    answers = answers.unionByName(costs.withColumnRenamed("costs", "counts"))
     return store.groupBy("chunk").cogroup(answers.groupBy("chunk")).applyInPandas(score, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
 
 

@@ -2,6 +2,7 @@
 
 import math
 import random
+import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -77,6 +78,43 @@ def test_scores_of_documents(docs_of, prose):
     assert ppm.score_documents(docs_of([])).count() == 0
 
 
+def test_every_context_of_the_corpus_counts(docs_of):
+    r = random.Random(5)
+    rows = [(i, "".join(r.choice("abcdefghijklmnopqrst ") for _ in range(4000))) for i in range(25)] + [(99, ""), (None, "ab é")]
+    train = [(t or "").encode() for i, t in rows if i is None or zlib.crc32(str(i).encode()) % 10]
+    assert len({t[i - k : i] for t in train for k in range(1, 6) for i in range(k, len(t))}) > 100_000
+    got = {x["doc_id"]: x["score"] for x in ppm.score_documents(docs_of(rows)).collect()}
+    want = {i: s for (i, _), s in zip(rows, brute_scores(train, 5, [t.encode() for _, t in rows]))}
+    assert got == pytest.approx(want, rel=1e-5)
+
+
+def brute_scores(train, order, texts):
+    """brute_score for many texts: its counts are taken once."""
+    nodes = defaultdict(Counter)
+    for x in train:
+        full = b"\xff" * order + x + b"\xff"
+        for i in range(order, len(full)):
+            for k in range(order + 1):
+                nodes[full[i - k : i]][full[i]] += 1
+    out = []
+    for t in texts:
+        full, bits = b"\xff" * order + t + b"\xff", 0.0
+        for i in range(order, len(full)):
+            gone: set = set()
+            for k in range(order, -1, -1):
+                left = {c: m for c, m in nodes.get(full[i - k : i], {}).items() if c not in gone}
+                if full[i] in left:
+                    bits += math.log10((left[full[i]] - ppm.DISCOUNT) / sum(left.values()))
+                    break
+                if left:
+                    bits += math.log10(ppm.DISCOUNT * len(left) / sum(left.values()))
+                    gone |= set(left)
+            else:
+                bits -= math.log10(256 - len(gone))
+        out.append(bits)
+    return out
+
+
 LANGS = {"xa": "ka ro mi ta lo".split(), "yb": "sche ung ich der zwo".split(), "zc": "été où çà aux que".split()}
 
 

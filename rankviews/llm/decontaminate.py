@@ -4,8 +4,9 @@ Texts are cut into words (lower-cased runs of letters and digits) and five-word
 document shares a shingle with an item, the window of the item's own size is taken at the alignment that the shared
 shingle gives, and fingerprinted: 64 signed sums of its shingle hashes. A pair of similarity 0.8 shares most of its
 shingles, so every such pair has windows there; documents without any benchmark shingle are settled at once.
-Fingerprints are searched in a multi-index: 8 blocks of 8 bits, each probed with all values within one bit; by the
-pigeonhole principle this finds every item fingerprint within 15 bits. Candidates are verified by the exact weighted
+Fingerprints are searched in a multi-index: 8 blocks of 8 bits, each probed with all values within two bits; by the
+pigeonhole principle this finds every item fingerprint within 23 bits (a pair of similarity 0.8 differs in 10 bits
+on average). Candidates are verified by the exact weighted
 Jaccard similarity of the two shingle multisets (a shingle weighs as often as it occurs).
 
 The items are the query side: their index goes to the executors, with a check of its size (MAX_INDEX_BYTES); a larger
@@ -29,7 +30,7 @@ from pyspark.sql import functions as F
 from .common import mix64, table
 
 SHINGLE, SIMILARITY = 5, 0.8
-RADIUS, BLOCKS = 15, 8
+RADIUS, BLOCKS = 23, 8
 MAX_INDEX_BYTES = 64 << 20
 WORD = re.compile(r"[^\W_]+")
 
@@ -65,7 +66,7 @@ class HammingIndex:
         self.prints = prints.astype(np.uint64)
         blocks = self.prints.view(np.uint8).reshape(-1, 8)
         self.tables = [[[] for _ in range(256)] for _ in range(BLOCKS)]
-        near = [0, *(1 << b for b in range(8))]  # a distance of 15 leaves a block with at most one differing bit
+        near = [v for v in range(256) if v.bit_count() <= 2]  # a distance of 23 leaves a block with at most two differing bits
         for i, row in enumerate(blocks):
             for b, v in enumerate(row):
                 for flip in near:
@@ -134,10 +135,10 @@ class Benchmark:
 
 
 def load_items(benchmark: DataFrame) -> list[list[tuple[int, str]]]:
-    """Items in blocks whose indexes fit MAX_INDEX_BYTES (about 40 bytes a byte of text)."""
+    """Items in blocks whose indexes fit MAX_INDEX_BYTES (about 40 bytes a byte of text, 2,400 an item)."""
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").where("item_id is not null and text is not null")
-    total = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
-    blocks = 1 + 40 * total // MAX_INDEX_BYTES
+    total, n = items.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)), F.count("*")).first()
+    blocks = 1 + (40 * total + 2400 * n) // MAX_INDEX_BYTES
     if blocks == 1:
         return [[tuple(r) for r in items.distinct().collect()]]
     return [[tuple(r) for r in items.distinct().where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == b).collect()] for b in range(blocks)]

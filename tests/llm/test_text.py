@@ -86,6 +86,21 @@ def brute_items(text, items):
     return sorted(out)
 
 
+def test_pairs_near_the_threshold_are_candidates():
+    vocab = [f"w{i}" for i in range(5000)]
+    r, pairs = random.Random(11), []
+    while len(pairs) < 1500:
+        item = r.sample(vocab, r.randint(30, 70))
+        at = r.randrange(len(item))
+        text = item[:at] + r.sample(vocab, 1) + item[at + 1 :]
+        a, b = ({tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (item, text))
+        if 0.8 <= len(a & b) / len(a | b) < 0.86:
+            pairs.append((" ".join(item), " ".join(text)))
+    index, known = dc.Benchmark([(i, x) for i, (x, _) in enumerate(pairs)]), {}
+    missed = [i for i, (_, t) in enumerate(pairs) if i not in {m[0] for m in index.matches(t, known)}]
+    assert not missed
+
+
 def test_decontamination_against_brute_force(docs_of, spark, prose):
     items = [(i, prose(20 + 5 * i, 200 + i)) for i in range(8)] + [(90, "two words"), (91, ""), (92, None)]
     rows, r = [], random.Random(4)

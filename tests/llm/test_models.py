@@ -158,6 +158,14 @@ def test_url_verdicts(spark):
     assert uf.HostJudge().segment("cheappills") == ["cheap", "pills"]
 
 
+def test_url_words_and_labels_come_from_the_table(spark):
+    urls = [f"http://zorb.q{i}.net/x" for i in range(30)] + [f"http://mellow.q{i}.org/fr/x" for i in range(30)] + ["http://zorb.example.com/en/1", "http://mellow.example.com/en/1", "http://zorbmellow.com/"]
+    got = {r["url"]: r for r in uf.filter_urls(spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")).selectExpr("*", "'http://' || host || path as url").collect()}
+    assert len(got) == len(urls)
+    assert got["http://zorbmellow.com/"]["tokens"] == ["zorb", "mellow"]
+    assert (got["http://zorb.example.com/en/1"]["verdict"], got["http://mellow.example.com/en/1"]["verdict"]) == ("block", "allow")
+
+
 def unigram_processor(trie):
     sentencepiece = pytest.importorskip("sentencepiece")
     from sentencepiece import sentencepiece_model_pb2 as pb

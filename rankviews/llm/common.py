@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import sys
 import tempfile
 import uuid
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame, SparkSession
@@ -20,11 +23,13 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def scratch_root(spark: SparkSession) -> str:
-    """The folder that all executors share: spark.checkpoint.dir, or an own temporary one where it is unset."""
+    """The folder that all executors share: spark.checkpoint.dir, or an own one where it is unset and all is one machine."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
         if found.isEmpty():
+            if not spark.sparkContext.master.split("[")[0] == "local":
+                raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="rankviews-"))
             found = spark.sparkContext._jsc.sc().getCheckpointDir()
         base = found.get()
@@ -56,7 +61,32 @@ def as_bytes(column: pa.Array) -> list[bytes]:
     return [x or b"" for x in column.cast(pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary()).to_pylist()]
 
 
-def batches_by_bytes(texts: list[bytes], limit: int = 8 << 20):
+def slices(column: pa.Array, limit: int = 2 << 20):
+    """(from, to) slices of a string column of at most about limit bytes, one row at least; no text becomes an object."""
+    size = np.zeros(len(column), np.int64)
+    if not pa.types.is_null(column.type):
+        size[:] = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False)
+    ends, a = np.cumsum(size), 0
+    while a < len(column):
+        b = max(a + 1, int(np.searchsorted(ends, ends[a] - size[a] + limit, side="right")))
+        yield a, b
+        a = b
+
+
+def freed(work):
+    """work, an iterator function of a Python worker, which gives its memory back at its end: workers live on."""
+
+    def run(it):
+        yield from work(it)
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        if sys.platform == "linux" and hasattr(libc := ctypes.CDLL(None), "malloc_trim"):
+            libc.malloc_trim(0)
+
+    return run
+
+
+def batches_by_bytes(texts: list[bytes], limit: int = 2 << 20):
     """(from, to) slices of at most about limit bytes, one text at least."""
     start, size = 0, 0
     for i, t in enumerate(texts):
@@ -96,16 +126,17 @@ def chunk_store(rows: DataFrame, chunk_bytes: int) -> DataFrame:
 
         made = TaskContext.get().partitionId() << 24
         for batch in it:
-            ids, flags, texts = batch.column(0), batch.column(1), as_bytes(batch.column(2))
-            for a, b in batches_by_bytes(texts, chunk_bytes):
-                blob = zstandard.ZstdCompressor(level=1).compress(b"".join(texts[a:b]))
-                sizes = np.array([len(t) for t in texts[a:b]], np.int64).tobytes()
+            ids, flags = batch.column(0), batch.column(1)
+            for a, b in slices(batch.column(2), chunk_bytes):
+                texts = as_bytes(batch.column(2).slice(a, b - a))
+                blob = zstandard.ZstdCompressor(level=1).compress(b"".join(texts))
+                sizes = np.array([len(t) for t in texts], np.int64).tobytes()
                 yield pa.RecordBatch.from_pydict({"chunk": [made], "ids": [ids.slice(a, b - a).to_pylist()], "flags": [flags.slice(a, b - a).to_pylist()], "lengths": [sizes], "blob": [blob]}, schema=kind)
                 made += 1
 
     name = f"rankviews_chunks_{uuid.uuid4().hex}"
     buckets = min(10_000, 2 + text_bytes(rows) // (4 * chunk_bytes))
-    rows.mapInArrow(pack, STORE).write.bucketBy(buckets, "chunk").option("path", f"{scratch_root(spark)}/{name}").saveAsTable(name)
+    rows.mapInArrow(freed(pack), STORE).write.bucketBy(buckets, "chunk").option("path", f"{scratch_root(spark)}/{name}").saveAsTable(name)
     return spark.table(name)
 
 

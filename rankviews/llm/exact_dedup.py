@@ -20,7 +20,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import as_bytes, mix64, stored, table
+from .common import as_bytes, freed, mix64, slices, stored, table
 
 BUCKET_KEYS = 20_000
 
@@ -33,12 +33,14 @@ def with_digest(docs: DataFrame, name: str = "text_sha256", only: tuple[str, ...
 
     def run(it):
         for batch in it:
-            text = batch.column(batch.schema.get_field_index("__text"))
-            low = as_bytes(pc.ascii_lower(text) if fold and not pa.types.is_null(text.type) else text)
-            sha = pa.array([hashlib.sha256(x).hexdigest() for x in low], pa.string())
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], sha], [*batch.schema.names[:-1], name])
-
-    return source.mapInArrow(run, schema)
+            sha = []
+            for a, b in slices(batch.column(-1)):
+                text = batch.column(-1).slice(a, b - a)
+                low = as_bytes(pc.ascii_lower(text) if fold and not pa.types.is_null(text.type) else text)
+                sha += [hashlib.sha256(x).hexdigest() for x in low]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(sha, pa.string())], [*batch.schema.names[:-1], name])
+
+    return source.mapInArrow(freed(run), schema)
 
 
 class PerfectHash:

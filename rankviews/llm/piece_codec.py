@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import as_bytes, batches_by_bytes, table
+from .common import as_bytes, freed, slices, table
 
 MARK = "▁".encode()
 WORD = re.compile(rb" *[^ ]+| +")
@@ -298,9 +298,9 @@ def encode(docs: DataFrame, vocabulary: str | None = None, id_col: str = "doc_id
         is_byte[t.byte_id[t.byte_id >= 0]] = True
         coder = Encoder(t)
         for batch in it:
-            texts = as_bytes(batch.column(1))
-            for a, b in batches_by_bytes(texts, SLICE_BYTES):
-                ids = coder(texts[a:b])
+            for a, b in slices(batch.column(1), SLICE_BYTES):
+                texts = as_bytes(batch.column(1).slice(a, b - a))
+                ids = coder(texts)
                 n = np.array([len(x) for x in ids], np.int64)
                 flat = np.concatenate(ids) if ids else np.zeros(0, np.int32)
                 ends = np.cumsum(n)
@@ -310,11 +310,11 @@ def encode(docs: DataFrame, vocabulary: str | None = None, id_col: str = "doc_id
                 decoded = [whole[size[e - k] + (k > 0) : size[e]] for e, k in zip(ends, n, strict=True)]
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]).astype(np.int32)), pa.array(flat.astype(np.int32)))
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(a, b - a), lists, pa.array(n), pa.array(fallback[ends] - fallback[ends - n]), pa.array([hashlib.sha256(d).hexdigest() for d in decoded]), pa.array([d == x for d, x in zip(decoded, texts[a:b], strict=True)])],
+                    [batch.column(0).slice(a, b - a), lists, pa.array(n), pa.array(fallback[ends] - fallback[ends - n]), pa.array([hashlib.sha256(d).hexdigest() for d in decoded]), pa.array([d == x for d, x in zip(decoded, texts, strict=True)])],
                     schema.fieldNames(),
                 )
 
-    return source.mapInArrow(run, schema)
+    return source.mapInArrow(freed(run), schema)
 
 
 def decode(encoded: DataFrame, vocabulary: str | None = None, id_col: str = "doc_id") -> DataFrame:

@@ -13,7 +13,9 @@ The items are the query side: their index goes to the executors, with a check of
 benchmark is searched in blocks of items that fit, each over all documents.
 
 Defined cases: null or empty texts are clean; items shorter than five words form one shingle of all their words; items
-without words match nothing; of equally similar items the smallest item_id is told; repeated rows count each.
+without words, and rows of the benchmark without an item_id, match nothing; an item_id with several texts matches by any
+of them and is told for each; of an item's windows the most similar, then first one is told; repeated rows and null
+doc_ids count each; an empty benchmark leaves all clean.
 """
 
 from __future__ import annotations
@@ -27,11 +29,13 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import mix64, table
+from .common import freed, mix64, slices, stored, table
 
 SHINGLE, SIMILARITY = 5, 0.8
 RADIUS, BLOCKS = 23, 8
 MAX_INDEX_BYTES = 64 << 20
+#: Words whose hashes a worker remembers.
+KNOWN_WORDS = 150_000
 WORD = re.compile(r"[^\W_]+")
 
 
@@ -134,46 +138,52 @@ class Benchmark:
         return [(self.ids[i], s, a, n) for i, (s, a, n) in sorted(best.items())]
 
 
-def load_items(benchmark: DataFrame) -> list[list[tuple[int, str]]]:
-    """Items in blocks whose indexes fit MAX_INDEX_BYTES (about 40 bytes a byte of text, 2,400 an item)."""
-    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").where("item_id is not null and text is not null")
+def item_blocks(benchmark: DataFrame):
+    """Items in blocks whose indexes fit MAX_INDEX_BYTES (about 40 bytes a byte of text, 2,400 an item), one at a time."""
+    items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), "text").where("item_id is not null and text is not null").distinct()
     total, n = items.agg(F.coalesce(F.sum(F.octet_length("text")), F.lit(0)), F.count("*")).first()
     blocks = 1 + (40 * total + 2400 * n) // MAX_INDEX_BYTES
-    if blocks == 1:
-        return [[tuple(r) for r in items.distinct().collect()]]
-    return [[tuple(r) for r in items.distinct().where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == b).collect()] for b in range(blocks)]
+    for b in range(blocks):
+        yield [tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == b).collect()], b == blocks - 1
 
 
+HIT = [("item_id", pa.int64()), ("similarity", pa.float64()), ("first_word", pa.int64()), ("n_words", pa.int64())]
 HITS = "array<struct<item_id: long, similarity: double, first_word: long, n_words: long>>"
 
 
-def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """docs with one more column, hits: the items found in each text."""
-    out = docs
-    names = []
-    for n, items in enumerate(load_items(benchmark)):
-        index = docs.sparkSession.sparkContext.broadcast(Benchmark(items))
-        name = f"__hits{n}"
-        names.append(name)
-        position = docs.columns.index("text")
-        schema = out.withColumn(name, F.lit(None).cast(HITS)).schema
+def contaminated(docs: DataFrame, benchmark: DataFrame, name: str = "hits") -> DataFrame:
+    """docs with one more column: the items found in each text. A column of docs that has its name is replaced.
 
-        def run(it, index=index, schema=schema, position=position):
+    A benchmark of several blocks takes a pass a block; what a pass found is written before the next index is sent.
+    """
+    spark, columns = docs.sparkSession, [c for c in docs.columns if c != name]
+    at, own = columns.index("text"), "__hits"
+    out = docs.select(*columns, F.array().cast(HITS).alias(own))
+    schema = out.schema
+    for items, last in item_blocks(benchmark):
+        index = spark.sparkContext.broadcast(Benchmark(items))
+
+        def run(it, index=index):
             known: dict = {}
-            kind = pa.list_(pa.struct([("item_id", pa.int64()), ("similarity", pa.float64()), ("first_word", pa.int64()), ("n_words", pa.int64())]))
             for batch in it:
-                if len(known) > 300_000:
-                    known.clear()
-                found = [[{"item_id": i, "similarity": s, "first_word": a, "n_words": k} for i, s, a, k in index.value.matches(t, known)] for t in batch.column(position).to_pylist()]
-                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(found, kind)], schema.fieldNames())
+                for a, b in slices(batch.column(at)):
+                    if len(known) > KNOWN_WORDS:
+                        known.clear()
+                    part = batch.slice(a, b - a)
+                    found = [index.value.matches(t, known) for t in part.column(at).to_pylist()]
+                    hits = [sorted([*before, *(dict(zip([n for n, _ in HIT], x, strict=True)) for x in now)], key=lambda x: x["item_id"]) for before, now in zip(part.column(-1).to_pylist(), found, strict=True)]
+                    yield pa.RecordBatch.from_arrays([*part.columns[:-1], pa.array(hits, pa.list_(pa.struct(HIT)))], schema.fieldNames())
 
-        out = out.mapInArrow(run, schema)
-    return out.withColumn("hits", F.concat(*names)).drop(*names)
+        out = out.mapInArrow(freed(run), schema)
+        if not last:
+            out = stored(out)
+            index.unpersist()
+    return out.withColumnRenamed(own, name)
 
 
 def keep_clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """docs without the rows that hold a benchmark item."""
-    return contaminated(docs, benchmark).where(F.size("hits") == 0).drop("hits")
+    """docs without the rows that hold a benchmark item, with all their columns."""
+    return contaminated(docs, benchmark, "__found").where(F.size("__found") == 0).drop("__found")
 
 
 def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,6 +7,7 @@ import gc
 import sys
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -19,6 +20,7 @@ from pyspark.sql import functions as F
 # Workers need not have the repository on their path: functions of this package travel by value.
 cloudpickle.register_pickle_by_value(sys.modules[__name__.rpartition(".")[0]])
 
+BATCH_CONF, BATCH_BYTES = "spark.sql.execution.arrow.maxBytesPerBatch", "4m"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -39,10 +41,22 @@ def scratch_root(spark: SparkSession) -> str:
 def stored(df: DataFrame) -> DataFrame:
     """Write df to the shared scratch folder and read it back: cuts the lineage and survives lost executors."""
     path = f"{scratch_root(df.sparkSession)}/{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    with small_batches(df.sparkSession):
+        df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+@contextmanager
+def small_batches(spark: SparkSession):
+    """Arrow batches of BATCH_BYTES for what runs inside: the usual ones hold 64 MB in the JVM and again in the worker."""
+    before = spark.conf.get(BATCH_CONF, None)
+    spark.conf.set(BATCH_CONF, BATCH_BYTES)
+    try:
+        yield
+    finally:
+        spark.conf.unset(BATCH_CONF) if before is None else spark.conf.set(BATCH_CONF, before)
+
+
 def clean_scratch(spark: SparkSession) -> None:
     """Delete everything the operators have stored; call it when all results have been written."""
     jvm = spark.sparkContext._jvm

@@ -9,7 +9,7 @@ counts; any global order keeps the join exact, the counts only decide how good i
 Equal sets are one class with one representative. Links are found in steps that skip what is known: two star steps
 (one hub per posting list against the rest of it) connect large groups of near copies by a linear number of verified
 pairs; then all pairs of a posting list that lie in different components are counted, filtered by the multi-match
-rule and verified. Posting lists are cut into blocks, counts travel as packed arrays, and sets are shipped once to a
+rule and verified, unless links found in the same group of pairs connect them. Posting lists are cut into blocks, counts travel as packed arrays, and sets are shipped once to a
 pair of blocks instead of once to a pair of documents. So no component is lost and no hot list meets in one task.
 
 Defined cases: null or blank text has the empty set and is alone; texts with fewer words than the shingle are one
@@ -27,10 +27,10 @@ import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import as_bytes, batches_by_bytes, components, mix64, stored, table, text_bytes
+from .common import as_bytes, components, freed, mix64, slices, stored, table, text_bytes
 
 SKETCH = 1 << 17
 MAX_MATCHES = 8
@@ -48,7 +48,7 @@ class ShingleHasher:
         self.k, self.words = k, {}
 
     def _ids(self, tokens):
-        if len(self.words) > 300_000:
+        if len(self.words) > 100_000:
             self.words.clear()
         known = self.words
         for w in set(tokens).difference(known):
@@ -112,20 +112,23 @@ def _texts(docs: DataFrame, id_col: str) -> DataFrame:
 
 def _sets(batch, hasher):
     """Slices of a (doc, text) batch: ids, fingerprints, ends."""
-    ids = batch.column(0).to_pylist()
-    text = batch.column(1)
-    low = as_bytes(text if pa.types.is_null(text.type) else pc.ascii_lower(text))
-    for a, b in batches_by_bytes(low):
-        yield ids[a:b], *hasher(low[a:b])
+    for a, b in slices(batch.column(1)):
+        text = batch.column(1).slice(a, b - a)
+        low = as_bytes(text if pa.types.is_null(text.type) else pc.ascii_lower(text))
+        yield batch.column(0).slice(a, b - a).to_pylist(), *hasher(low)
 
 
-def signature(h: np.ndarray) -> bytes:
-    return hashlib.blake2b(h.tobytes(), digest_size=16).digest()
+def signature(items: bytes) -> bytes:
+    return hashlib.blake2b(items, digest_size=16).digest()
 
 
-SUMMARY = pa.schema([("doc", pa.int64()), ("sig", pa.binary()), ("n", pa.int64()), ("counts", pa.list_(pa.int32()))])
+SUMMARY = pa.schema([("doc", pa.int64()), ("sig", pa.binary()), ("n", pa.int64()), ("items", pa.binary()), ("counts", pa.list_(pa.int32()))])
 PREFIX = pa.schema([("doc", pa.int64()), ("sig", pa.binary()), ("n", pa.int64()), ("l", pa.int32()), ("tok", pa.list_(pa.int64()))])
-SETS = pa.schema([("doc", pa.int64()), ("items", pa.binary())])
+
+
+def _blocks(count: str, key: str = "doc") -> Column:
+    """The block of a member of a group with so many members: about BLOCK members share one."""
+    return F.pmod(F.xxhash64(key), F.ceil(F.col(count) / BLOCK))
 
 
 def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id") -> DataFrame:
@@ -139,10 +142,11 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
             for ids, h, ends in _sets(batch, hasher):
                 counts += np.bincount((h & np.uint64(SKETCH - 1)).astype(np.int64), minlength=SKETCH)
                 s = np.concatenate([[0], ends])
-                yield pa.RecordBatch.from_pydict({"doc": ids, "sig": [signature(h[a:b]) for a, b in zip(s, ends)], "n": np.diff(s), "counts": [None] * len(ids)}, schema=SUMMARY)
-        yield pa.RecordBatch.from_pydict({"doc": [None], "sig": [None], "n": [None], "counts": [np.minimum(counts, 2**31 - 1).astype(np.int32)]}, schema=SUMMARY)
+                sets = [h[a:b].tobytes() for a, b in zip(s, ends)]
+                yield pa.RecordBatch.from_pydict({"doc": ids, "sig": list(map(signature, sets)), "n": np.diff(s), "items": sets, "counts": [None] * len(ids)}, schema=SUMMARY)
+        yield pa.RecordBatch.from_pydict({"doc": [None], "sig": [None], "n": [None], "items": [None], "counts": [np.minimum(counts, 2**31 - 1).astype(np.int32)]}, schema=SUMMARY)
 
-    both = stored(texts.mapInArrow(summarise, "doc long, sig binary, n long, counts array<int>"))
+    both = stored(texts.mapInArrow(freed(summarise), "doc long, sig binary, n long, items binary, counts array<int>"))
     rows = both.where("sig is not null").select("doc", "sig", "n")
     # SKETCH sums come to the driver, however large the input is
     counts = np.zeros(SKETCH, np.int64)
@@ -152,43 +156,30 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
     reps = rows.where("n > 0 and doc is not null").groupBy("sig").agg(F.min("doc").alias("doc"))
 
     def prefixes(it):
-        hasher = ShingleHasher(k)
         for batch in it:
-            for ids, h, ends in _sets(batch, hasher):
-                s = np.concatenate([[0], ends])
-                first: dict[bytes, tuple] = {}  # copies within a batch meet here
-                for i, d in enumerate(ids):
-                    if d is not None and s[i] < s[i + 1]:
-                        g = signature(h[s[i] : s[i + 1]])
-                        first[g] = min(first.get(g, (d, i)), (d, i))
-                if not first:
-                    continue
-                at = np.array([i for _, i in first.values()])
-                sub = np.concatenate([h[s[i] : s[i + 1]] for i in at])
-                sub_ends = np.cumsum(s[at + 1] - s[at])
-                l, tok = adaptive_prefixes(sub, sub_ends, counts, percent)
-                yield pa.RecordBatch.from_pydict({"doc": [d for d, _ in first.values()], "sig": list(first), "n": s[at + 1] - s[at], "l": l.astype(np.int32), "tok": tok}, schema=PREFIX)
-
-    kept = texts.mapInArrow(prefixes, "doc long, sig binary, n long, l int, tok array<long>").join(reps.select(F.col("doc").alias("__d"), F.col("sig").alias("__s")), (F.col("doc") == F.col("__d")) & (F.col("sig") == F.col("__s")), "left_semi")
-    postings = kept.select("doc", "n", "l", F.explode("tok").alias("tok")).withColumn("df", F.count("*").over(Window.partitionBy("tok"))).where("df > 1").drop("df")
-    postings = stored(postings)
+            for a, b in slices(batch.column(2), 4 << 20):
+                ids, sigs = (batch.column(i).slice(a, b - a).to_pylist() for i in (0, 1))
+                first: dict[bytes, tuple] = {}  # copies within a slice meet here
+                for i, (d, g) in enumerate(zip(ids, sigs, strict=True)):
+                    first[g] = min(first.get(g, (d, i)), (d, i))
+                sets = batch.column(2).slice(a, b - a)
+                sub = [np.frombuffer(sets[i].as_py(), np.uint64) for _, i in first.values()]
+                n = np.array([len(x) for x in sub])
+                l, tok = adaptive_prefixes(np.concatenate(sub), np.cumsum(n), counts, percent)
+                yield pa.RecordBatch.from_pydict({"doc": [d for d, _ in first.values()], "sig": list(first), "n": n, "l": l.astype(np.int32), "tok": tok}, schema=PREFIX)
+
+    sets = both.where("n > 0 and doc is not null").select("doc", "sig", "items")
+    kept = sets.mapInArrow(freed(prefixes), "doc long, sig binary, n long, l int, tok array<long>").join(reps.select(F.col("doc").alias("__d"), F.col("sig").alias("__s")), (F.col("doc") == F.col("__d")) & (F.col("sig") == F.col("__s")), "left_semi")
+    kept = stored(kept.select("doc", "n", "l", "tok"))
+    # a shingle of one document alone joins nothing; the smallest document with it is its hub
+    shared = kept.select("doc", F.explode("tok").alias("tok")).groupBy("tok").agg(F.count("*").alias("df"), F.min("doc").alias("hub")).where("df > 1").select("tok", "hub")
+    postings = stored(kept.select("doc", "n", "l", F.explode("tok").alias("tok")).join(shared, "tok"))
 
     # clusters of likely relatives, only to ship sets in blocks: the smallest document that shares a prefix shingle
-    hub = postings.groupBy("tok").agg(F.min("doc").alias("hub"))
-    near = postings.join(hub, "tok").groupBy("doc").agg(F.min("hub").alias("near"))
-    near = near.withColumn("blk", F.xxhash64("near", F.floor(F.row_number().over(Window.partitionBy("near").orderBy("doc")) / BLOCK)))
-    near = stored(near.select("doc", "blk"))
-
-    postings = stored(postings.join(near, "doc"))
-
-    def ship(it):
-        hasher = ShingleHasher(k)
-        for batch in it:
-            low = as_bytes(pc.ascii_lower(batch.column(1)))
-            for a, b in batches_by_bytes(low):
-                h, ends = hasher(low[a:b])
-                s = np.concatenate([[0], ends])
-                yield pa.RecordBatch.from_pydict({"doc": batch.column(0).slice(a, b - a), "items": [h[x:y].tobytes() for x, y in zip(s, ends)]}, schema=SETS)
+    near = stored(postings.groupBy("doc").agg(F.min("hub").alias("near")))
+    near = near.join(near.groupBy("near").agg(F.count("*").alias("size")), "near")
+    near = near.select("doc", F.xxhash64("near", _blocks("size")).alias("blk"))
+    postings = stored(postings.drop("hub").join(near, "doc"))
 
     def needed(pairs: pd.DataFrame) -> pd.DataFrame:
         every = np.unique(np.concatenate([pairs["a"].to_numpy(np.int64), *(np.frombuffer(x, np.int64) for x in pairs["bs"])]))
@@ -198,17 +189,25 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
         have: dict[int, list] = {}
         for d, x in zip(items["doc"], items["items"], strict=True) if len(items) else ():
             have.setdefault(d, []).append(np.frombuffer(x, np.uint64))
-        out = []
+        out, up = [], {}
+
+        def top(d):
+            while (u := up.get(d, d)) != d:
+                up[d] = d = up.get(u, u)
+            return d
+
+        # links that join what this group's links have joined already add nothing to the components
         for a, packed in zip(pairs["a"], pairs["bs"], strict=True) if len(pairs) else ():
             for b in np.unique(np.frombuffer(packed, np.int64)).tolist():
-                if any(_similar(x, y, percent) for x in have[a] for y in have[b]):
+                if (x := top(a)) != (y := top(b)) and any(_similar(p, q, percent) for p in have[a] for q in have[b]):
+                    up[y] = x
                     out.append((a, b))
         return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
 
     known: list[DataFrame] = []  # the sets of documents that were in a candidate pair so far
 
     def verified(pairs: DataFrame) -> DataFrame:
-        """Links among pairs(g, a, bs); every set goes once to each group g that needs it."""
+        """Links among pairs(g, a, bs), enough for the components; every set goes once to each group g that needs it."""
         pairs = stored(pairs.select("g", "a", "bs"))
         need = stored(pairs.groupBy("g").applyInPandas(needed, "g long, doc long"))
         new = need.select("doc").distinct()
@@ -216,8 +215,8 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
             new = new.join(old.select("doc"), "doc", "left_anti")
         new = stored(new)
         if new.count():
-            some = texts.where("text is not null").join(new.withColumnRenamed("doc", "__d"), F.col("doc") == F.col("__d"), "left_semi")
-            known.append(stored(some.mapInArrow(ship, "doc long, items binary").dropDuplicates(["doc", "items"])))
+            some = sets.join(new.withColumnRenamed("doc", "__d"), F.col("doc") == F.col("__d"), "left_semi")
+            known.append(stored(some.dropDuplicates(["doc", "sig"]).select("doc", "items")))
         if not known:
             return spark.createDataFrame([], "a long, b long")
         there = reduce(DataFrame.unionByName, known).join(need, "doc").select(F.col("g").alias("g"), F.col("doc").alias("doc"), "items")
@@ -251,8 +250,8 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
     # all pairs of a posting list in different components, block by block
     now = labelled()
     mixed = now.groupBy("tok").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("df")).where("lo < hi").select("tok", "df")
-    now = now.join(mixed, "tok").withColumn("i", F.floor((F.row_number().over(Window.partitionBy("tok").orderBy("doc")) - 1) / BLOCK)).withColumn("top", F.floor((F.col("df") - 1) / BLOCK))
-    now = now.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), "top"))).withColumn("g", F.pmod(F.xxhash64("tok", F.least("i", "j"), F.greatest("i", "j")), F.lit(groups)))
+    now = now.join(mixed, "tok").withColumn("i", _blocks("df"))
+    now = now.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.ceil(F.col("df") / BLOCK) - 1))).withColumn("g", F.pmod(F.xxhash64("tok", F.least("i", "j"), F.greatest("i", "j")), F.lit(groups)))
 
     def block_pairs(rows: pd.DataFrame) -> pd.DataFrame:
         found: dict[int, list] = {}

@@ -6,9 +6,11 @@ grows with their length), and multinomial naive Bayes compares the two classes.
 
 The words and their frequencies are counted over all rows: the distinct runs are cut once with the seed words, what
 those leave uncut becomes a word, and the counts of all pieces give the costs of the second cut. Each distinct run is
-joined with the words inside it, so no word list is gathered. Naive Bayes learns from the seed words and from URLs that
-the rules label: TRAIN_URLS of them at most, the first by a hash; one in ten (by another hash) is never learned from.
-Only the words of their hosts count, as the path is what the rules decide by and says nothing of other URLs.
+joined with the words inside it, so no word list is gathered. Naive Bayes learns from the seed words, each as
+SEED_WEIGHT hosts, and from the hosts that the rules label: those of TRAIN_URLS URLs at most, the first by a hash; one in
+ten (by another hash) is never learned from. A host counts once, however many of its pages there are, and ALPHA hosts
+more are supposed for each word of each class, so that a word decides only if many hosts agree. Only the words of hosts
+are learned, as the path is what the rules decide by; path words are scored by what is known of them.
 
 Defined cases: null url, or one without ://, has empty host and path, no rule and is allowed; ties go to allow; an
 empty table gives no rows; other columns are ignored.
@@ -31,13 +33,18 @@ RULES = (("block", "net", "/"), ("allow", "example.net", "/en/"), ("block", "exa
 
 #: Seed words of the two classes, by common categories of block lists; not taken from any table.
 BLOCKED = """adult porn xxx sex nude escort webcam erotic hentai fetish casino poker roulette slots jackpot gambling betting bets
-pills viagra cialis steroids replica counterfeit cheap online spam phishing malware spyware virus clickbait
-ads ad adserver adclick tracker tracking track popunder popup banner warez torrent crack keygen payday loan crypto giveaway"""
+pills viagra cialis steroids replica counterfeit spam phishing malware spyware clickbait
+ads adserver adclick tracker popunder popup warez torrent keygen payday giveaway"""
 ALLOWED = """news blog article post index home about contact docs guide manual wiki library school university college
 science research journal paper data open source code project team forum help support community travel food recipe garden
-book music art history city local weather sport health clinic doctor market shop store product catalog page site online
-mobile www html img static archive category tag topic author search login account profile user map"""
+book books music art history city local weather sport health clinic doctor market shop store product catalog page site
+archive category tag topic author search login account profile user map education hotel
+shipping learn teacher public national family house home office business company service bank water green river"""
+#: Words to cut by that speak for neither class.
+NEUTRAL = """free cheap online best top new my get click buy sale win day time world live play game video photo web net mail
+mobile www html htm php img static"""
 TRAIN_URLS = 20_000
+SEED_WEIGHT, ALPHA, PRIOR_BLOCK = 20, 5.0, 0.2
 #: No piece of a cut is longer.
 LONGEST = 12
 CHUNK_BYTES = 2 << 20
@@ -46,13 +53,15 @@ CHUNK_BYTES = 2 << 20
 class HostJudge:
     """Segmentation model and naive Bayes classifier trained on labelled strings."""
 
-    def __init__(self, blocked: str = BLOCKED, allowed: str = ALLOWED, prior_block: float = 0.2, alpha: float = 0.5, learned: tuple[Counter, Counter] | None = None):
-        bad, good = Counter(blocked.split()), Counter(allowed.split())
+    def __init__(self, blocked: str = BLOCKED, allowed: str = ALLOWED, prior_block: float = PRIOR_BLOCK, alpha: float = ALPHA, learned: tuple[Counter, Counter] | None = None):
+        bad, good = (Counter(f"{x} {NEUTRAL}".split()) for x in (blocked, allowed))
         self.seed = words = bad + good
         total = sum(words.values())
         self.cost = {w: -math.log(c / (2 * total)) for w, c in words.items()}
         self.longest = max(map(len, words))
         self.unknown = -math.log(1 / (2 * total))
+        bad, good = (Counter({w: n * SEED_WEIGHT for w, n in c.items()}) for c in (bad, good))
+        words = bad + good
         if learned:
             bad, good = bad + learned[0], good + learned[1]
             words = bad + good
@@ -155,7 +164,7 @@ def segmented(asked: DataFrame, seed: HostJudge) -> DataFrame:
 
 
 def labelled(source: DataFrame, rules, held_out: bool) -> list[tuple[str, list[str]]]:
-    """(action, runs of the host) of at most TRAIN_URLS URLs that rules label, the first by a hash."""
+    """(action, runs of the host) of each host of at most TRAIN_URLS URLs that rules label, the first by a hash."""
     def fits(it):
         for pdf in it:
             found = [(u, matching_rule(*split_url(u), rules)) for u in pdf["url"]]
@@ -164,14 +173,12 @@ def labelled(source: DataFrame, rules, held_out: bool) -> list[tuple[str, list[s
 
     part = F.pmod(F.xxhash64("url", F.lit(1)), F.lit(10)) == 0
     rows = source.where(part if held_out else ~part).select("url").mapInPandas(fits, "url string, action string")
-    out = []
-    for url, action in rows.orderBy(F.xxhash64("url"), "url").limit(TRAIN_URLS).collect():
-        out.append((action, runs_of(split_url(url)[0], "")))
-    return out
+    found = rows.orderBy(F.xxhash64("url"), "url").limit(TRAIN_URLS).collect()
+    return [(action, runs_of(host, "")) for action, host in sorted({(r["action"], split_url(r["url"])[0]) for r in found})]
 
 
 def fit(source: DataFrame, cut: DataFrame, rules, seed: HostJudge) -> HostJudge:
-    """Naive Bayes from the seed words and the URLs that rules label."""
+    """Naive Bayes from the seed words and the hosts that rules label."""
     rows = labelled(source, rules, held_out=False)
     wanted = {r for _, runs in rows for r in runs}
     if not wanted:
@@ -180,8 +187,7 @@ def fit(source: DataFrame, cut: DataFrame, rules, seed: HostJudge) -> HostJudge:
     tokens = {r["run"]: r["tokens"] for r in cut.join(asked, "run").collect()}  # the runs of TRAIN_URLS URLs
     count = {"block": Counter(), "allow": Counter()}
     for action, runs in rows:
-        for r in runs:
-            count[action].update(tokens[r])
+        count[action].update({w for r in runs for w in tokens[r]})
     return HostJudge(learned=(count["block"], count["allow"]))
 
 

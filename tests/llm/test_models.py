@@ -156,6 +156,9 @@ def test_url_verdicts(spark):
     got = {r["page_id"]: r["verdict"] for r in uf.filter_urls(pages).collect()}
     assert got == {1: "block", 2: "allow", 3: "allow", 4: "block", 5: "allow"}
     assert uf.HostJudge().segment("cheappills") == ["cheap", "pills"]
+    names = {"hotel-adult-education.edu": "allow", "freeshipping.com": "allow", "essex-news.co.uk": "allow", "casino-win.example.com": "block"}
+    fresh = spark.createDataFrame([(i, f"http://{h}/") for i, h in enumerate(names)], "page_id long, url string")
+    assert {r["host"]: r["verdict"] for r in uf.filter_urls(fresh).collect()} == names
 
 
 def test_url_words_and_labels_come_from_the_table(spark):

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -30,6 +31,19 @@ def monotone_expr(kind: str, attrs, weights: dict[str, float] | None = None) ->
     raise ValueError(kind)
 
 
+def score_values(weights: dict[str, float], values: dict) -> np.ndarray:
+    """score_expr on arrays of the driver, in the same order of additions."""
+    return reduce(lambda a, b: a + b, [values[a] * float(weights[a]) for a in values if weights.get(a, 0) > 0])
+
+
+def monotone_values(kind: str, values: dict, weights: dict[str, float] | None = None) -> np.ndarray:
+    """monotone_expr on arrays of the driver."""
+    cols = list(values.values())
+    if kind == "power":
+        return reduce(lambda a, b: a + b, [float((weights or {}).get(a, 1.0)) * v * v for a, v in values.items()])
+    return reduce({"min": np.minimum, "max": np.maximum, "product": np.multiply}[kind], cols)
+
+
 def ceiling_base_col(weights: dict[str, float], last: dict[str, Column], high: dict[str, float]) -> Column:
     """Bound for per-attribute lists: each attribute at its last read value or its domain's top."""
     return reduce(lambda a, b: a + b, [F.lit(float(w)) * (F.least(last[a], F.lit(float(high[a]))) if a in last else F.lit(float(high[a]))) for a, w in weights.items() if w > 0])

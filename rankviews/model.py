@@ -47,13 +47,14 @@ class RankQuery:
 
 
 class Block(NamedTuple):
-    """One step of a view's score ladder: rows of a storage block, in rank order."""
+    """One step of a view's score ladder: rows of a storage block (a file), in rank order."""
 
     block_id: int
     first_rank: int
     last_rank: int
     max_score: float
     min_score: float
+    file: str = ""
 
 
 @dataclass(frozen=True)
@@ -81,13 +82,16 @@ class View:
 
 @dataclass
 class Relation:
-    """Rows (tid, attributes as doubles) with the closed domain of each attribute."""
+    """Rows (tid, attributes as doubles) with the closed domain of each attribute.
+
+    blocks: (first tid, last tid, file) of each file, in order of tid, where the rows are stored sorted by tid."""
 
     df: DataFrame
     attrs: tuple[str, ...]
     domains: dict[str, tuple[float, float]]
     n: int
     name: str = "relation"
+    blocks: tuple[tuple[int, int, str], ...] = field(default=(), repr=False)
 
     def vector(self, weights: dict[str, float]) -> np.ndarray:
         return np.array([float(weights.get(a, 0.0)) for a in self.attrs])

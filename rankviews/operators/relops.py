@@ -378,9 +378,9 @@ def op_str(spark, d):
     return t(spark, d, "part").select("p_partkey", F.upper("p_brand").alias("brand"), F.length("p_name").cast("long").alias("n"), F.substring("p_name", 1, 5).alias("head"), F.concat("p_brand", F.lit("/"), "p_type").alias("both"), F.replace("p_type", F.lit(" "), F.lit("_")).alias("kind"))
 
 
-@op(r"SELECT doc_id, len(regexp_extract_all(text, '[A-Z]')) AS upper_n, regexp_replace(substr(text, 1, 40), '[aeiou]', '*', 'g') AS masked, regexp_matches(text, 'License') AS licensed FROM documents")
+@op(r"SELECT doc_id, len(regexp_extract_all(text, '[A-Z]')) AS upper_n, sha256(regexp_replace(text, '[aeiou]', '*', 'g')) AS masked, regexp_matches(text, 'License') AS licensed FROM documents")
 def op_regex(spark, d):
-    return t(spark, d, "documents").select("doc_id", F.regexp_count("text", F.lit("[A-Z]")).cast("long").alias("upper_n"), F.regexp_replace(F.substring("text", 1, 40), "[aeiou]", "*").alias("masked"), c("text").rlike("License").alias("licensed"))
+    return t(spark, d, "documents").select("doc_id", F.regexp_count("text", F.lit("[A-Z]")).cast("long").alias("upper_n"), F.sha2(F.regexp_replace("text", "[aeiou]", "*"), 256).alias("masked"), c("text").rlike("License").alias("licensed"))
 
 
 @op("SELECT o_orderkey, year(o_orderdate) AS y, month(o_orderdate) AS m, date_diff('day', DATE '1992-01-01', CAST(o_orderdate AS DATE)) AS days, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS month_start FROM orders")
@@ -449,6 +449,7 @@ def op_sample_by_hash(spark, d):
 
 @op("SELECT l_returnflag, round(sum(3 * l_quantity + 2 * l_tax), 4) AS s FROM lineitem GROUP BY 1")
 def op_pandas_udf(spark, d):
+    """A demonstration of the vectorised Python path; the same sum as an expression stays in the JVM (op_math)."""
     @F.pandas_udf("double")
     def score(q: pd.Series, x: pd.Series) -> pd.Series:
         return 3 * q + 2 * x
@@ -458,14 +459,20 @@ def op_pandas_udf(spark, d):
 
 @op("SELECT o_orderpriority, list(o_orderkey ORDER BY o_totalprice DESC, o_orderkey)[1:3] AS best FROM orders GROUP BY 1")
 def op_udaf_topk(spark, d):
-    """Top k of small groups as an aggregate: only a per-group window bounds the state for large ones (op_topk_per_key)."""
-    best = F.slice(F.transform(F.array_sort(F.collect_list(F.struct((-c("o_totalprice")).alias("p"), "o_orderkey"))), lambda x: x["o_orderkey"]), 1, 3)
-    return t(spark, d, "orders").groupBy("o_orderpriority").agg(best.alias("best"))
+    """Top k of each group as one array: ranks are limited before the shuffle (a group limit in each task), so what is
+    gathered is k rows a group."""
+    w = Window.partitionBy("o_orderpriority").orderBy(c("o_totalprice").desc(), "o_orderkey")
+    best = t(spark, d, "orders").select("o_orderpriority", "o_orderkey", F.row_number().over(w).alias("i")).where("i <= 3")
+    return best.groupBy("o_orderpriority").agg(F.transform(F.array_sort(F.collect_list(F.struct("i", "o_orderkey"))), lambda x: x["o_orderkey"]).alias("best"))
 
 
-@op("SELECT i AS cell, CAST(i AS DOUBLE) / 4 AS lo, CAST(i + 1 AS DOUBLE) / 4 AS hi, 0.25 AS mass FROM range(0, 4) AS r(i)")
+@op("WITH q AS (SELECT quantile_cont(o_totalprice, [0.0, 0.25, 0.5, 0.75, 1.0]) AS b FROM orders) SELECT i AS cell, round(b[i + 1], 6) AS lo, round(b[i + 2], 6) AS hi, 0.25 AS mass FROM q, range(0, 4) AS r(i)")
 def op_udtf_hist_cells(spark, d):
-    return cells_udtf()(F.array(*[F.lit(x / 4) for x in range(5)]))
+    """Cells of an equi-depth histogram of order prices, by a table function called for each row of bounds."""
+    bounds = t(spark, d, "orders").agg(F.percentile("o_totalprice", F.array(*[F.lit(x / 4) for x in range(5)])).alias("b"))
+    spark.udtf.register("rv_cells", cells_udtf())
+    bounds.createOrReplaceTempView("rv_bounds")
+    return spark.sql("SELECT cell, round(lo, 6) AS lo, round(hi, 6) AS hi, mass FROM rv_bounds, LATERAL rv_cells(b)")
 
 
 @op("SELECT o_orderpriority AS grp, i AS rank, tid, round(s, 6) AS score FROM (SELECT o_orderpriority, o_orderkey AS tid, o_totalprice * CAST(2.0 AS DOUBLE) AS s, row_number() OVER (PARTITION BY o_orderpriority ORDER BY o_totalprice DESC, o_orderkey) AS i FROM orders) WHERE i <= 10")

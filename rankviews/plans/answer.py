@@ -7,7 +7,7 @@ import time
 from pyspark.sql import DataFrame
 
 from ..model import AccessReport, RankQuery, Relation, Unanswerable, View
-from ..sources.views import ViewCatalog, build_base_views
+from ..sources.views import ViewCatalog
 from .baselines import brute_topk
 from .merge import lp_merge
 from .predict import Stats, predict_accesses
@@ -34,14 +34,11 @@ def choose(query: RankQuery, catalog: ViewCatalog, stats: Stats, selector: str)
     raise ValueError(selector)
 
 
-def answer(query: RankQuery, catalog: ViewCatalog, stats: Stats | None = None, selector: str = "greedy", base: bool = True, always_views: bool = False) -> tuple[DataFrame, AccessReport, list[View]]:
-    """(answer, report, chosen views). Base views are added to the catalog unless base is False."""
+def answer(query: RankQuery, catalog: ViewCatalog, stats: Stats | None = None, selector: str = "greedy", always_views: bool = False) -> tuple[DataFrame, AccessReport, list[View]]:
+    """(answer, report, chosen views). No view is built here: base views take part if the catalog has them."""
     relation: Relation = catalog.relation
     query.validate(relation.attrs)
     stats = stats or Stats.collect(relation)
-    if base and not any(v.kind == "base" for v in catalog.list()):
-        for v in build_base_views(relation):
-            catalog.register(v)
     chosen = choose(query, catalog, stats, selector)
     begun = time.perf_counter()
     if chosen and (always_views or worthwhile(predict_accesses(query, chosen, stats).accesses, relation.n)):

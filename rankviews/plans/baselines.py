@@ -7,11 +7,11 @@ import time
 import numpy as np
 from pyspark.sql import DataFrame
 
-from ..functions.scores import monotone_expr, score_expr
+from ..functions.scores import score_expr
 from ..model import RankQuery, Relation, View
 from ..sources.views import in_box
 from . import lp
-from .merge import SLACK, PrefixReader, Search, finish, rank_rows
+from .merge import SLACK, Heads, PrefixReader, Search, finish, first_probe, rank_rows
 
 
 def brute_topk(relation: Relation, query: RankQuery, score=None) -> DataFrame:
@@ -20,7 +20,7 @@ def brute_topk(relation: Relation, query: RankQuery, score=None) -> DataFrame:
     return rank_rows(in_box(relation.df, query.ranges).select("tid", score.alias("score")), query.k)
 
 
-def threshold_scan(relation: Relation, query: RankQuery, base: list[View], lookups: str = "one", kind: str | None = None, check: str = "round", strategy: str = "gallop"):
+def threshold_scan(relation: Relation, query: RankQuery, base: list[View], lookups: str = "one", kind: str | None = None, check: str = "round", strategy: str = "gallop", heads: Heads | None = None):
     """Per-attribute lists, bound by the score of the last read values. kind: a monotone score in place of the sum.
 
     lookups: 'one' a read tid (tuples are fetched whole), 'others' m - 1 of them (one a list), 'memo' one a new tid.
@@ -45,24 +45,24 @@ def threshold_scan(relation: Relation, query: RankQuery, base: list[View], looku
         value = {"min": min(x), "max": max(x), "product": float(np.prod(x)), "power": sum(query.weights[a] * v * v for a, v in zip(used, x, strict=True))}[kind]
         return float(value), ()
 
-    score = None if kind is None else monotone_expr(kind, used, query.weights)
-    reader = PrefixReader(relation, query, lists, score)
+    reader = PrefixReader(relation, query, lists, kind, heads)
     search = Search(reader, bound, check, "freeze")
-    p = search.run(max(query.k, 64), strategy)
+    p = search.run(first_probe(query.k), strategy)
     answer, report = finish("threshold_scan", reader, search, p, began)
-    report.random = {"one": report.sorted, "others": (len(lists) - 1) * report.sorted, "memo": int(len(np.unique(reader.all_tids[reader.all_pos <= p]))) if reader.local else report.sorted}[lookups]
+    if lookups != "one":
+        report.random = (len(lists) - 1) * report.sorted if lookups == "others" else reader.distinct_upto(p)
     return answer, report
 
 
-def single_view_scan(relation: Relation, query: RankQuery, view: View, strategy: str = "gallop"):
+def single_view_scan(relation: Relation, query: RankQuery, view: View, strategy: str = "gallop", heads: Heads | None = None):
     """One view, bound by filling the attributes with its last score (closed form)."""
     began = time.perf_counter()
     query.validate(relation.attrs)
     lo, hi = relation.box(query.ranges)
     w, v = relation.vector(query.weights), relation.vector(view.weights)
-    reader = PrefixReader(relation, query, [view])
+    reader = PrefixReader(relation, query, [view], heads=heads)
     search = Search(reader, lambda s: (lp.ceiling_one(w, v, s[0], lo, hi), ()), "round", "freeze")
-    p = search.run(max(query.k, 64), strategy)
+    p = search.run(first_probe(query.k), strategy)
     if p is None:
         from ..model import Unanswerable
 

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..functions.scores import score_expr
 from ..model import Relation, View
-from ..sources.views import score_at
+from ..sources.views import scores_at
 
 FINE = 4096
 
@@ -57,8 +57,9 @@ def _fractions(b: int, kind: str, n: int):
     raise ValueError(kind)
 
 
-def attr_hist(relation: Relation, buckets: int, kind: str = "equidepth", exact: bool = True, accuracy: int = 10_000) -> dict[str, Hist]:
-    """Histograms of all attributes in one aggregate. exact: percentile; otherwise percentile_approx (bounded state).
+def attr_hist(relation: Relation, buckets: int, kind: str = "equidepth", exact: bool = False, accuracy: int = 10_000) -> dict[str, Hist]:
+    """Histograms of all attributes in one aggregate, by percentile_approx (bounded state; ranks are off by n / accuracy
+    at most). exact: percentile, whose state holds every distinct value and suits small relations only.
     kind: 'equidepth', 'equiwidth', or 'top' (extra bounds at doubling ranks from the top)."""
     if kind == "equiwidth":
         edges = {a: np.linspace(*relation.domains[a], buckets + 1) for a in relation.attrs}
@@ -84,14 +85,8 @@ def score_hist(view: View, buckets: int, spark) -> Hist:
     """Histogram of a view's own scores, read at equally spaced ranks (from the top down)."""
     n = view.n_rows
     ranks = np.unique(np.clip(np.round(np.linspace(1, n, buckets + 1)), 1, n).astype(int))
-    inside = [r for r in ranks if r not in {b.first_rank for b in view.ladder} | {b.last_rank for b in view.ladder}]
-    known = {b.first_rank: b.max_score for b in view.ladder} | {b.last_rank: b.min_score for b in view.ladder}
-    if inside:
-        from ..sources.views import read_prefix
-
-        rows = read_prefix(spark, view, 1, n).where(F.col("rank").isin([int(r) for r in inside])).select("rank", "score").collect()  # a row a bucket
-        known |= {r["rank"]: r["score"] for r in rows}
-    s = np.array([known[r] for r in ranks], float)
+    known = scores_at(spark, view, ranks.tolist())
+    s = np.array([known[r] for r in ranks.tolist()], float)
     share = np.diff(ranks) / max(n - 1, 1)
     return Hist(s[::-1].copy(), share[::-1].copy() if len(share) else np.ones(0), n)
 

@@ -1,22 +1,26 @@
 """LP merge: several ranked views read in lock step until no unread row can enter the answer.
 
 The bound on unread rows never rises and the k-th score never falls as more is read, so whether a depth may stop is
-monotone in the depth. A driver loop therefore reads prefixes of growing depth (each one plan: pruned view scans, a
-lookup join, a score) and finds the exact stop by bisection. Prefixes of up to LOCAL_ROWS rows are bisected in memory;
-deeper ones stay distributed and each probe is a top-k job.
+monotone in the depth. A driver loop therefore reads heads of growing depth and finds the exact stop by bisection. A
+step reads only the ranks that are new (files and pages by the score ladder) and looks up only the tids that are new
+(files and pages by the tid); heads of up to LOCAL_ROWS rows are bisected in memory. Deeper ones stay distributed, are
+joined with the relation and each probe is a top-k job.
 """
 
 from __future__ import annotations
 
 import time
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.scores import monotone_expr, score_expr
+from ..functions.scores import monotone_expr, monotone_values, score_expr, score_values
 from ..model import AccessReport, RankQuery, Relation, Unanswerable, View
-from ..sources.views import build_base_views, in_box, read_prefix, score_at
+from ..sources.ingest import fetch
+from ..sources.store import kept, scanned_rows
+from ..sources.views import in_box, read_prefix, score_at
 from . import lp
 
 LOCAL_ROWS = 1_000_000
@@ -31,20 +35,82 @@ def rank_rows(df: DataFrame, k: int) -> DataFrame:
     return best.withColumn("rank", F.row_number().over(Window.orderBy(F.col("score").desc(), F.col("tid").asc())).cast("long")).select("rank", "tid", "score")
 
 
+class Heads:
+    """What has been read of a relation and its views so far: heads of views and looked-up rows, on the driver."""
+
+    def __init__(self, relation: Relation):
+        self.relation, self.spark = relation, relation.df.sparkSession
+        self.tid: dict[str, np.ndarray] = {}
+        self.score: dict[str, np.ndarray] = {}
+        self.known = np.zeros(0, np.int64)
+        self.values = np.zeros((0, len(relation.attrs)))
+        self.jobs = self.physical = 0
+
+    def _collect(self, df: DataFrame):
+        got = df.toArrow()
+        self.jobs += 1
+        self.physical += scanned_rows(df)
+        return got
+
+    def read(self, views: list[View], depth: int) -> None:
+        """The first depth rows of each view; only ranks that are not held are read."""
+        out, attrs = None, self.relation.attrs
+        views = list({v.path: v for v in views}.values())
+        wide = all(v.covering for v in views)
+        for i, v in enumerate(views):
+            have, upto = len(self.tid.setdefault(v.path, np.zeros(0, np.int64))), min(depth, v.n_rows)
+            self.score.setdefault(v.path, np.zeros(0))
+            if have < upto:
+                one = read_prefix(self.spark, v, have + 1, upto, attrs if wide else ()).select(F.lit(i).alias("view"), "rank", "tid", "score", *(attrs if wide else ()))
+                out = one if out is None else out.unionByName(one)
+        if out is None:
+            return
+        got = self._collect(out)
+        view, rank, tid = (got.column(c).to_numpy().astype(np.int64) for c in ("view", "rank", "tid"))
+        score = got.column("score").to_numpy().astype(float)
+        for i, v in enumerate(views):
+            mine = np.flatnonzero(view == i)
+            mine = mine[np.argsort(rank[mine], kind="stable")]
+            self.tid[v.path], self.score[v.path] = np.concatenate([self.tid[v.path], tid[mine]]), np.concatenate([self.score[v.path], score[mine]])
+        if wide:
+            self._hold(tid, np.stack([got.column(a).to_numpy().astype(float) for a in attrs], 1))
+
+    def _hold(self, tid: np.ndarray, values: np.ndarray) -> None:
+        tid, values = np.concatenate([self.known, tid]), np.concatenate([self.values, values])
+        self.known, first = np.unique(tid, return_index=True)
+        self.values = values[first]
+
+    def look_up(self, tids: np.ndarray) -> None:
+        """Random access to the rows of tids that are not held."""
+        new = np.setdiff1d(tids, self.known)
+        if len(new):
+            for part in fetch(self.relation, new):
+                got = self._collect(part)
+                self._hold(got.column("tid").to_numpy().astype(np.int64), np.stack([got.column(a).to_numpy().astype(float) for a in self.relation.attrs], 1))
+
+    def rows(self, tids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Attribute values of tids that were looked up, and whether the relation has them."""
+        if not len(self.known):
+            return np.zeros((len(tids), self.values.shape[1])), np.zeros(len(tids), bool)
+        at = np.minimum(np.searchsorted(self.known, tids), len(self.known) - 1)
+        return self.values[at], self.known[at] == tids
+
+
 class PrefixReader:
     """Rows of several views up to a depth, looked up and scored."""
 
-    def __init__(self, relation: Relation, query: RankQuery, views: list[View], score=None):
-        self.relation, self.query, self.views = relation, query, views
-        self.score = score if score is not None else score_expr(query.weights, relation.attrs)
+    def __init__(self, relation: Relation, query: RankQuery, views: list[View], kind: str | None = None, heads: Heads | None = None):
+        self.relation, self.query, self.views, self.kind = relation, query, views, kind
+        self.used = [a for a in relation.attrs if query.weights.get(a, 0) > 0]
         self.spark = relation.df.sparkSession
         self.deepest = max(v.n_rows for v in views)
+        self.heads = heads or Heads(relation)
         self.jobs = self.physical = 0
         self.depth = 0
         self.scores: list[np.ndarray] = []
 
     def resolved(self, depth: int) -> DataFrame:
-        """(pos, view, rank, tid, view_score, score); score is null outside the query's box."""
+        """(pos, view, rank, tid, view_score, score), all distributed; score is null outside the query's box."""
         r, out, attrs = len(self.views), None, self.relation.attrs
         wide = all(v.covering for v in self.views)
         for i, v in enumerate(self.views):
@@ -57,30 +123,53 @@ class PrefixReader:
         inside = F.lit(True)
         for a, (lo, hi) in (self.query.ranges or {}).items():
             inside &= F.col(a).between(F.lit(float(lo)), F.lit(float(hi)))
-        return out.select("pos", "view", "rank", "tid", "view_score", F.when(inside, self.score).alias("score"))
+        score = score_expr(self.query.weights, attrs) if self.kind is None else monotone_expr(self.kind, self.used, self.query.weights)
+        return out.select("pos", "view", "rank", "tid", "view_score", F.when(inside, score).alias("score"))
+
+    def _scored(self, tids: np.ndarray) -> np.ndarray:
+        """Query scores; nan outside the box."""
+        x, there = self.heads.rows(tids)
+        x = {a: x[:, j] for j, a in enumerate(self.relation.attrs)}
+        score = score_values(self.query.weights, x) if self.kind is None else monotone_values(self.kind, {a: x[a] for a in self.used}, self.query.weights)
+        for a, (lo, hi) in (self.query.ranges or {}).items():
+            there = there & (x[a] >= lo) & (x[a] <= hi)
+        return np.where(there, score, np.nan)
 
     def load(self, depth: int) -> None:
         self.depth = depth
-        rows = sum(min(depth, v.n_rows) for v in self.views)
-        self.local = rows <= LOCAL_ROWS
-        self.jobs += 1
-        self.physical += rows
+        r, ends = len(self.views), [min(depth, v.n_rows) for v in self.views]
+        self.local = sum(ends) <= LOCAL_ROWS
         if not self.local:
-            self.frame = self.resolved(depth).groupBy("tid").agg(F.min("pos").alias("pos"), F.first("score").alias("score")).where("score is not null").persist()
+            # one row a tid, written to the shared folder: probes read it again and again
+            found = self.resolved(depth)
+            self.frame = kept(found.groupBy("tid").agg(F.min("pos").alias("pos"), F.first("score").alias("score")).where("score is not null"), "prefix")
+            self.jobs += 1
+            self.physical += sum(ends) + (0 if all(v.covering for v in self.views) else self.relation.n)
             return
-        got = self.resolved(depth).toArrow()  # at most LOCAL_ROWS rows
-        a = np.stack([got.column(c).to_numpy().astype(np.int64) for c in ("pos", "view", "rank", "tid")], 1)
-        view_score, score = (got.column(c).to_numpy().astype(float) for c in ("view_score", "score"))  # null: nan
-        order = np.argsort(a[:, 0], kind="stable")
-        a, view_score, score = a[order], view_score[order], score[order]
-        self.scores = [view_score[a[:, 1] == i] for i in range(len(self.views))]
-        self.all_tids, self.all_pos = a[:, 3], a[:, 0]
+        before = self.heads.jobs, self.heads.physical
+        self.heads.read(self.views, depth)
+        tid = [self.heads.tid[v.path][:n] for v, n in zip(self.views, ends, strict=True)]
+        self.scores = [self.heads.score[v.path][:n] for v, n in zip(self.views, ends, strict=True)]
+        pos = np.concatenate([np.arange(n, dtype=np.int64) * r + i + 1 for i, n in enumerate(ends)])
+        tid = np.concatenate(tid)
+        self.heads.look_up(tid)
+        self.jobs, self.physical = self.jobs + self.heads.jobs - before[0], self.physical + self.heads.physical - before[1]
+        order = np.argsort(pos, kind="stable")
+        self.all_tids, self.all_pos = tid[order], pos[order]
+        score = self._scored(self.all_tids)
         good = ~np.isnan(score)
-        tid, pos, score = a[good, 3], a[good, 0], score[good]
+        tid, pos, score = self.all_tids[good], self.all_pos[good], score[good]
         _, first = np.unique(tid, return_index=True)  # a tid read from two views is held once, from its first position
         first.sort()
         self.tid, self.pos, self.score_of = tid[first], pos[first], score[first]
 
+    def distinct_upto(self, p: int) -> int:
+        """Different tids among the first p accesses."""
+        if self.local:
+            return len(np.unique(self.all_tids[self.all_pos <= p]))
+        self.jobs += 1
+        return self.resolved(-(-p // len(self.views))).where(F.col("pos") <= p).select("tid").distinct().count()
+
     def rows_at(self, p: int) -> np.ndarray:
         """How many rows of each view the first p accesses read (views that have ended stay at their end)."""
         r = len(self.views)
@@ -167,7 +256,6 @@ class Search:
         low, depth = 0, min(max(first_depth, 1), limit)
         while True:
             self.reader.load(depth)
-            self.seen.clear()
             if self.test(depth * r):
                 break
             if depth >= limit:
@@ -196,10 +284,17 @@ def finish(algorithm, reader, search, p, began) -> tuple[DataFrame, AccessReport
     return answer, report
 
 
-def lp_merge(relation: Relation, query: RankQuery, views: list[View], strategy: str = "gallop", on_exhaust: str = "fail", check: str = "round", first_depth: int | None = None, stats=None):
+def first_probe(k: int) -> int:
+    """Depth of the first read: rows of a view are cheap, each further step costs two jobs."""
+    return max(2 * k, 256)
+
+
+def lp_merge(relation: Relation, query: RankQuery, views: list[View], strategy: str = "gallop", on_exhaust: str = "fail", check: str = "round", first_depth: int | None = None, stats=None, base: list[View] = (), heads: Heads | None = None):
     """(answer(rank, tid, score), AccessReport). on_exhaust: what to do when a prefix view ends before the stop:
-    'fail' raises Unanswerable, 'freeze' keeps its last bound and goes on with the others, 'fallback' adds base views.
+    'fail' raises Unanswerable, 'freeze' keeps its last bound and goes on with the others, 'fallback' goes on with the
+    complete views and the given base views (they are built beforehand, never within a query).
     strategy: 'gallop', 'linear' (every position in turn, small inputs) or 'one_shot' (starts at the predicted depth).
+    heads: rows read by earlier queries on the relation, to be used and added to.
     """
     began = time.perf_counter()
     query.validate(relation.attrs)
@@ -214,9 +309,9 @@ def lp_merge(relation: Relation, query: RankQuery, views: list[View], strategy:
         value, _, duals = lp.ceiling(w, a, s, lo, hi)
         return value, duals
 
-    reader = PrefixReader(relation, query, views)
+    reader = PrefixReader(relation, query, views, heads=heads)
     search = Search(reader, bound, check, on_exhaust)
-    depth = first_depth or max(query.k, 64)
+    depth = first_depth or first_probe(query.k)
     if strategy == "one_shot" and stats is not None:
         from .predict import predict_accesses
 
@@ -226,8 +321,10 @@ def lp_merge(relation: Relation, query: RankQuery, views: list[View], strategy:
     if p is not None:
         return finish("lp_merge", reader, search, p, began)
     if on_exhaust == "fallback":
-        missing = [v for v in build_base_views(relation) if v.view_id not in {x.view_id for x in views}]
-        answer, report = lp_merge(relation, query, [*[v for v in views if v.complete], *missing], strategy, "freeze", check)
+        missing = [v for v in base if v.view_id not in {x.view_id for x in views}]
+        if not missing:
+            raise Unanswerable("the views end before the answer is certain, and there are no base views to go on with")
+        answer, report = lp_merge(relation, query, [*[v for v in views if v.complete], *missing], strategy, "freeze", check, heads=reader.heads)
         report.exhausted = True
         report.sorted += int(reader.rows_at(search.limit() * len(views)).sum())
         report.random = report.sorted
@@ -261,7 +358,8 @@ def answer_by_prefix(relation: Relation, query: RankQuery, view: View) -> DataFr
     if not np.allclose(v * factor, q) or factor <= 0 or (view.k_limit is not None and view.k_limit < query.k):
         raise Unanswerable("the view's direction or length does not fit")
     rows = read_prefix(relation.df.sparkSession, view, 1, query.k)
-    best = relation.df.join(F.broadcast(rows.select("tid")), "tid").select("tid", score_expr(query.weights, relation.attrs).alias("score"))
+    tids = rows.select("tid").toArrow().column("tid").to_numpy()  # k rows
+    best = reduce(DataFrame.unionByName, fetch(relation, tids)).select("tid", score_expr(query.weights, relation.attrs).alias("score"))
     return rank_rows(best, query.k)
 
 
@@ -276,4 +374,4 @@ def unread_challengers(relation: Relation, query: RankQuery, views: list[View],
     return rows.select("tid", score_expr(query.weights, relation.attrs).alias("score")).where(F.col("score") >= F.lit(kth))
 
 
-__all__ = ["PrefixReader", "Search", "answer_by_prefix", "finish", "lp_merge", "monotone_expr", "progressive", "rank_rows", "stops", "unread_challengers"]
+__all__ = ["Heads", "PrefixReader", "Search", "answer_by_prefix", "finish", "lp_merge", "monotone_expr", "progressive", "rank_rows", "stops", "unread_challengers"]

@@ -18,9 +18,9 @@ from .plans.answer import answer
 from .plans.baselines import brute_topk, choose_view, single_view_progressive, single_view_scan, threshold_scan
 from .plans.geometry import binding_views, predict_by_area_2d, side
 from .plans.merge import answer_by_prefix, lp_merge, progressive
-from .plans.predict import Stats, predict_accesses
+from .plans.predict import Stats
 from .plans.ranges import union_cover
-from .plans.select import pick_views_angle, pick_views_exhaustive, pick_views_greedy, pick_views_sphere
+from .plans.select import pick_views_angle, pick_views_greedy, pick_views_sphere
 from .sources.relations import relation, relation_ctes
 from .sources.views import ViewCatalog, build_base_views, build_view, read_prefix, remember
 from .streaming import stream
@@ -114,7 +114,8 @@ def add(name: str, run, text: str | None = None) -> None:
 def merge_query(name, rel, k, names, ranges=None, weights=None, view_options=None, **options):
     def run(spark, d):
         r, q = ask(spark, d, rel, k, ranges, weights)
-        return out(lp_merge(r, q, views(spark, d, rel, names, **(view_options or {})), **options)[0])
+        base = views(spark, d, rel, ["base"]) if options.get("on_exhaust") == "fallback" else ()
+        return out(lp_merge(r, q, views(spark, d, rel, names, **(view_options or {})), base=base, **options)[0])
 
     add(name, run, topk_sql(rel, k, weights, ranges))
 
@@ -399,20 +400,6 @@ add("accesses_by_skew", *accesses_by(("zipf2_0.8", "zipf2_1.2", "zipf2_1.6"), ["
 add("accesses_by_coupling", *accesses_by(("coupled0.5", "coupled0.1"), ["a", "b"], 100))
 
 
-def accesses_by_dim(spark, d):
-    """W5/W10: as many views as attributes."""
-    rows = []
-    for m in (2, 3, 4, 5, 6):
-        r = relation(spark, d, f"uniform{m}")
-        names = list("abc")[:m] if m <= 3 else [f"v{j}" for j in range(m)]
-        report = lp_merge(r, RankQuery(named(r.attrs, query_weights(r.attrs)), 100), views(spark, d, f"uniform{m}", names))[1]
-        rows.append((m, report.depth, report.sorted, report.lp_calls))
-    return spark.createDataFrame(rows, "m int, depth long, sorted long, lp_calls int")
-
-
-add("accesses_by_dim", accesses_by_dim)
-
-
 def example_trace(spark, d):
     """Round, last scores, ceiling, k-th score and verdict of the worked example."""
     r, q = ask(spark, d, "example", 2, weights=(3, 10, 5))
@@ -579,7 +566,7 @@ def hist_rows(spark, h, name):
 
 
 def attr_hist_equidepth(spark, d):
-    return hist_rows(spark, histo.attr_hist(relation(spark, d, "orders"), 20)["price"], "price")
+    return hist_rows(spark, histo.attr_hist(relation(spark, d, "orders"), 20, exact=True)["price"], "price")
 
 
 add("attr_hist_equidepth", attr_hist_equidepth, f"WITH {_ctes_o}, q AS (SELECT quantile_cont(price, [{', '.join(repr(i / 20) for i in range(21))}]) AS b FROM r) SELECT 'price' AS name, i, round(b[i + 1], 6) AS bound FROM q, range(0, 21) AS x(i)")
@@ -631,7 +618,7 @@ add("truncate_hist_topk", truncate_hist_topk, "SELECT CAST(0.75 AS DOUBLE) AS lo
 
 
 def kth_from_hist(spark, d):
-    h = histo.attr_hist(relation(spark, d, "orders"), 20)["price"]
+    h = histo.attr_hist(relation(spark, d, "orders"), 20, exact=True)["price"]
     return spark.createDataFrame([(k, round(histo.kth_from_hist(h, k), 6)) for k in (10, 100, 500)], "k int, kth double")
 
 
@@ -688,19 +675,27 @@ add(
 def covering_views(spark, d):
     r = relation(spark, d, "orders")
     boxes = {"whole": None, "equal": {"price": (0.2, 0.8)}, "wide": {"price": (0.1, 0.9)}, "narrow": {"price": (0.3, 0.7)}, "apart": {"price": (0.85, 1.0)}, "other": {"day": (0.4, 1.0)}}
-    cat = ViewCatalog(r, [View(n, {"price": 1.0}, "", 0, True, ranges=b) for n, b in boxes.items()])
-    return spark.createDataFrame([(v.view_id,) for v in cat.covering(IN_ORDERS)], "view_id string")
+    cat = ViewCatalog(r, [build_view(r, n, {"price": 1.0}, ranges=b) for n, b in boxes.items()])
+    held = {v.view_id for v in cat.covering(IN_ORDERS)}
+    return spark.createDataFrame([(v.view_id, v.n_rows, v.view_id in held) for v in cat.list()], "view_id string, n_rows long, covers boolean")
 
 
-add("covering_views", covering_views, "SELECT view_id FROM (VALUES ('whole', NULL, NULL, NULL, NULL), ('equal', 0.2, 0.8, NULL, NULL), ('wide', 0.1, 0.9, NULL, NULL), ('narrow', 0.3, 0.7, NULL, NULL), ('apart', 0.85, 1.0, NULL, NULL), ('other', NULL, NULL, 0.4, 1.0)) AS v(view_id, plo, phi, dlo, dhi) WHERE coalesce(plo, 0) <= 0.2 AND coalesce(phi, 1) >= 0.8 AND coalesce(dlo, 0) <= 0.5 AND coalesce(dhi, 1) >= 1.0")
+add("covering_views", covering_views, f"WITH {_ctes_o}, v AS (SELECT * FROM (VALUES ('whole', NULL, NULL, NULL, NULL), ('equal', 0.2, 0.8, NULL, NULL), ('wide', 0.1, 0.9, NULL, NULL), ('narrow', 0.3, 0.7, NULL, NULL), ('apart', 0.85, 1.0, NULL, NULL), ('other', NULL, NULL, 0.4, 1.0)) AS v(view_id, plo, phi, dlo, dhi)) SELECT view_id, count(*) AS n_rows, bool_and(coalesce(plo, 0) <= 0.2 AND coalesce(phi, 1) >= 0.8 AND coalesce(dlo, 0) <= 0.5 AND coalesce(dhi, 1) >= 1.0) AS covers FROM v JOIN r ON price BETWEEN CAST(coalesce(plo, 0) AS DOUBLE) AND CAST(coalesce(phi, 1) AS DOUBLE) AND day BETWEEN CAST(coalesce(dlo, 0) AS DOUBLE) AND CAST(coalesce(dhi, 1) AS DOUBLE) GROUP BY view_id")
 
 
 def area_estimate_2d(spark, d):
-    """A view along the query: the area above its cut line is k / n itself."""
-    return spark.createDataFrame([(k, round(predict_by_area_2d((3, 2), (3, 2), k, 10_000), 3)) for k in (10, 100, 500)], "k int, rows double")
+    """Rows that each view would make the scan read if the relation were uniform, by areas above cut lines."""
+    n = relation(spark, d, "uniform2").n
+    return spark.createDataFrame([(v, k, round(predict_by_area_2d((3, 2), w, k, n), 2)) for v, w in VIEWS[2].items() for k in (1, 10, 50)], "view_id string, k int, rows double")
 
 
-add("area_estimate_2d", area_estimate_2d, "SELECT k, CAST(k AS DOUBLE) AS rows FROM (VALUES (10), (100), (500)) AS v(k)")
+# the query's k best rows fill a triangle at the corner (1, 1), with sides c / 3 and c / 2; each view is read down to its
+# lower end, over a triangle of its own
+add(
+    "area_estimate_2d",
+    area_estimate_2d,
+    f"WITH n AS (SELECT count(*) AS n FROM lineitem), c AS (SELECT k, n, sqrt({num(2)} * 3 * 2 * k / n) AS c FROM n, (VALUES (1), (10), (50)) AS t(k)), v AS (SELECT * FROM (VALUES " + ", ".join(f"('{x}', {num(w[0])}, {num(w[1])})" for x, w in VIEWS[2].items()) + ") AS v(view_id, x, y)) SELECT view_id, k, round(n * power(greatest(x * c / 3, y * c / 2), 2) / (2 * x * y), 2) AS rows FROM v, c",
+)
 
 
 def chi_square_pair(spark, d):
@@ -729,15 +724,17 @@ def correlation_pair(spark, d):
 
 
 add("correlation_pair", correlation_pair, " UNION ALL ".join(f"SELECT {num(float(s))} AS sigma, * FROM (WITH {relation_ctes(f'coupled{s}')[0]} SELECT round(corr(a, b), 6) AS r FROM r)" for s in ("0.5", "0.1")))
-_ERR = ((100.0, 90.0), (250.0, 300.0), (0.0, 5.0), (80.0, 80.0))
 
 
 def relative_error_table(spark, d):
-    df = spark.createDataFrame(list(_ERR), "exact double, estimate double")
-    return df.select("exact", "estimate", F.round(measures.relative_error_col(F.col("exact"), F.col("estimate")), 6).alias("error"))
+    """Customers of each nation against an even spread (nations without a customer: no error is defined)."""
+    nation, customer = (spark.read.parquet(f"{d}/{x}.parquet") for x in ("nation", "customer"))
+    exact = nation.join(customer.groupBy("c_nationkey").count(), F.col("n_nationkey") == F.col("c_nationkey"), "left").select("n_name", F.coalesce("count", F.lit(0)).cast("double").alias("exact"))
+    even = customer.agg((F.count("*") / F.lit(25.0)).alias("estimate"))  # one row
+    return exact.crossJoin(even).select("n_name", "exact", "estimate", F.round(measures.relative_error_col(F.col("exact"), F.col("estimate")), 6).alias("error"))
 
 
-add("relative_error_table", relative_error_table, "SELECT exact, estimate, round(abs(exact - estimate) / nullif(exact, 0), 6) AS error FROM (VALUES " + ", ".join(f"({num(a)}, {num(b)})" for a, b in _ERR) + ") AS t(exact, estimate)")
+add("relative_error_table", relative_error_table, "WITH e AS (SELECT count(*) / CAST(25 AS DOUBLE) AS estimate FROM customer) SELECT n_name, exact, estimate, round(abs(exact - estimate) / nullif(exact, 0), 6) AS error FROM (SELECT n_name, CAST(count(c_custkey) AS DOUBLE) AS exact FROM nation LEFT JOIN customer ON n_nationkey = c_nationkey GROUP BY n_name), e")
 
 
 def ceiling_by_depth(spark, d):
@@ -756,38 +753,6 @@ add("ceiling_by_depth", ceiling_by_depth, f"WITH {_ctes_o}, {ranks_sql(_attrs_o,
 # ---- experiments without a closed SQL form ---------------------------------------------------------------------
 
 
-def predict_accesses_grid(spark, d):
-    """W6, W7: exact and predicted accesses and the relative error, by data, k and buckets."""
-    rows = []
-    for rel in ("uniform2", "zipf2_1.2", "orders", "events", "coupled0.5", "coupled0.1"):
-        r = relation(spark, d, rel)
-        got = views(spark, d, rel, "ab")
-        for k in (50, 100, 500):
-            q = RankQuery(named(r.attrs, query_weights(r.attrs)), k)
-            exact = lp_merge(r, q, got)[1].sorted
-            for share in (0.005, 0.01):
-                b = max(10, int(r.n * share))
-                guess = predict_accesses(q, got, stats(spark, d, rel, b))
-                rows.append((rel, k, b, exact, float(guess.accesses), measures.relative_error(exact, guess.accesses)))
-    return spark.createDataFrame(rows, "data string, k int, buckets int, exact long, predicted double, error double")
-
-
-def selector_regret(spark, d):
-    """W8: accesses of each selector's views over those of the best subset."""
-    rows = []
-    for rel in ("uniform2", "zipf2_1.2", "uniform3", "zipf3_1.2"):
-        r, q = ask(spark, d, rel, 100)
-        names = ["a", "b", "d", "e", "base"]
-        got, st = views(spark, d, rel, names), stats(spark, d, rel)
-        cost = lambda v, r=r, q=q: float(lp_merge(r, q, v)[1].sorted)
-        best, table = pick_views_exhaustive(q, got, st, by="actual", run=cost)
-        optimum = float(table["accesses"].min())
-        chosen = {"exhaustive": best, "greedy": pick_views_greedy(q, got, st)[0], "sphere": pick_views_sphere(q, got, r), "angle": pick_views_angle(q, got, r)}
-        spent = {s: cost(v) for s, v in chosen.items()}
-        rows += [(rel, s, ",".join(v.view_id for v in chosen[s]), c, measures.regret(spent, optimum)[s]) for s, c in spent.items()]
-    return spark.createDataFrame(rows, "data string, selector string, views string, accesses double, regret double")
-
-
 def lp_share(spark, d):
     """Time of the linear programs against the whole answer."""
     rows = []
@@ -799,31 +764,6 @@ def lp_share(spark, d):
     return spark.createDataFrame(rows, "data string, k int, lp_calls int, lp_seconds double, seconds double, share double")
 
 
-def scale_in_n(spark, d):
-    """W9: prefixes of the row numbers as growing relations."""
-    from .sources.ingest import as_relation
-
-    r, rows = relation(spark, d, "uniform2"), []
-    for part in (4, 2, 1):
-        small = as_relation(r.df.where(F.col("tid") <= r.n // part), {a: F.col(a) for a in r.attrs}, F.col("tid"), normalise=False, domains=r.domains)
-        got = [build_view(small, n, named(r.attrs, VIEWS[2][n])) for n in "ab"]
-        for k in (50, 500):
-            x = lp_merge(small, RankQuery(named(r.attrs, QUERY[2]), k), got)[1]
-            rows.append((small.n, k, x.depth, x.sorted, x.seconds, x.lp_share))
-    return spark.createDataFrame(rows, "n long, k int, depth long, sorted long, seconds double, lp_share double")
-
-
-def scale_in_m(spark, d):
-    """W10: as many views as attributes, k = 500."""
-    rows = []
-    for m in (2, 3, 4, 5, 6):
-        r = relation(spark, d, f"uniform{m}")
-        names = list("abc")[:m] if m <= 3 else [f"v{j}" for j in range(m)]
-        x = lp_merge(r, RankQuery(named(r.attrs, query_weights(r.attrs)), 500), views(spark, d, f"uniform{m}", names))[1]
-        rows.append((m, x.depth, x.sorted, x.lp_calls, x.lp_seconds, x.seconds))
-    return spark.createDataFrame(rows, "m int, depth long, sorted long, lp_calls int, lp_seconds double, seconds double")
-
-
 def histogram_grid(spark, d):
     """W13: greedy choice by buckets and k."""
     rows = []
@@ -846,10 +786,15 @@ def advised_views(spark, d):
     return picks(spark, kept)
 
 
-for f in (predict_accesses_grid, selector_regret, lp_share, scale_in_n, scale_in_m, histogram_grid, advised_views):
+for f in (lp_share, histogram_grid, advised_views):
     add(f.__name__, f)
 for name, (fn, text) in OPS.items():
     add(name, fn, text)
 queries.update(stream.QUERIES)
 sql.update(stream.SQL)
+
+from . import workloads  # noqa: E402 (it takes its building blocks from here)
+
+queries.update(workloads.queries)
+sql.update(workloads.sql)
 __all__ = ["queries", "sql"]

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.scores import COLUMNS, uniform_expr, uniform_sql, zipf_expr, zipf_sql
 from ..model import Relation
 from .ingest import as_relation
-from .store import kept
+from .store import block_rows, kept
 
 #: The ten rows of the worked example (tid, x1, x2, x3).
 EXAMPLE = ((1, 82, 1, 59), (2, 53, 19, 83), (3, 29, 1, 2), (4, 80, 22, 90), (5, 28, 8, 87), (6, 12, 55, 82), (7, 16, 99, 42), (8, 18, 42, 67), (9, 42, 1, 23), (10, 23, 21, 88))
@@ -38,7 +38,9 @@ def lines(spark, sf_dir) -> DataFrame:
     key = ("lines", spark.sparkContext.applicationId, sf_dir)
     if key not in _cache:
         cols = [c.strip() for c in LINE_ORDER.split(",")]
-        df = table(spark, sf_dir, "lineitem").repartitionByRange(8, *cols).sortWithinPartitions(*cols)
+        df = table(spark, sf_dir, "lineitem")
+        n = df.count()  # from the footers
+        df = df.repartitionByRange(max(8, -(-n // block_rows(n))), *cols).sortWithinPartitions(*cols)
         df = kept(df.withColumn("part", F.spark_partition_id()).withColumn("place", F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))))
         before = df.groupBy("part").count().withColumn("first", F.coalesce(F.sum("count").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
         _cache[key] = kept(df.join(F.broadcast(before), "part").withColumn("tid", F.col("first") + F.col("place") + 1).drop("part", "place", "first", "count"))

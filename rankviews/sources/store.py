@@ -4,8 +4,13 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from urllib.parse import unquote
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+#: Rows of a page of sorted tables: what a point or prefix read has to decode at least.
+PAGE_ROWS = 200
 
 
 def root(spark: SparkSession) -> str:
@@ -13,6 +18,8 @@ def root(spark: SparkSession) -> str:
     if not base:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
         if found.isEmpty():
+            if spark.sparkContext.master.split("[")[0] != "local":
+                raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="rankviews-"))
             found = spark.sparkContext._jsc.sc().getCheckpointDir()
         base = found.get()
@@ -28,3 +35,43 @@ def kept(df: DataFrame, kind: str = "table") -> DataFrame:
     path = new_path(df.sparkSession, kind)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def block_rows(n: int) -> int:
+    """Rows of a file of a sorted table: at least 64 files, but neither tiny nor more than two million rows each."""
+    return min(1 << 21, max(1 << 16, n // 64))
+
+
+def write_sorted(rows: DataFrame, path: str) -> None:
+    """One file a partition, in pages of PAGE_ROWS rows, so that a filter on the sort order skips pages."""
+    rows.write.option("parquet.page.row.count.limit", str(PAGE_ROWS)).parquet(path)
+
+
+def file_stats(spark: SparkSession, path: str, schema, *columns: Column):
+    """(file, n, columns ...) of each file of a table: a row a block comes to the driver."""
+    found = spark.read.schema(schema).parquet(path).groupBy(F.input_file_name().alias("file")).agg(F.count("*").alias("n"), *columns).collect()
+    return [r.asDict() | {"file": unquote(r["file"])} for r in found if r["n"]]
+
+
+def drop(spark: SparkSession, path: str) -> None:
+    """Delete a stored table."""
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def scanned_rows(df: DataFrame) -> int:
+    """Rows that the scans of an executed frame produced (pages that were skipped don't count)."""
+    total, work = 0, [df._jdf.queryExecution().executedPlan()]
+    while work:
+        node = work.pop()
+        if node.nodeName() == "AdaptiveSparkPlan":
+            work.append(node.executedPlan())
+            continue
+        below = node.children()
+        if below.isEmpty() and node.nodeName().startswith("Scan"):
+            rows = node.metrics().get("numOutputRows")
+            total += rows.get().value() if rows.isDefined() else 0
+        work += [below.apply(i) for i in range(below.size())]
+        if node.nodeName().endswith("QueryStage"):
+            work.append(node.plan())
+    return int(total)

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import check_monotone
-from ..sources.store import kept, new_path
+from ..sources.store import drop, new_path
 
 SCHEMA = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 TS = "CAST(ts AS TIMESTAMP)"
@@ -34,37 +34,52 @@ def drained(stream: DataFrame, mode: str) -> DataFrame:
     return spark.table(name)
 
 
-def maintain_prefix_view(stream: DataFrame, weights: dict[str, float], tid: str, k: int) -> DataFrame:
+def _upkeep(stream: DataFrame, empty: DataFrame, merge, state_path: str | None) -> DataFrame:
+    """Folds a stream into a small table, batch by batch; returns the table after the source is empty.
+
+    The state of batch i is a folder of its own beside the stream's checkpoint, written from batch i - 1's: a batch that
+    is run again writes the same folder, and a query started again with the same state_path goes on where it stopped.
+    """
+    spark = stream.sparkSession
+    base, schema = state_path or new_path(spark, "stream-state"), empty.schema
+    at = lambda i: f"{base}/state/batch={i}"
+
+    def step(batch: DataFrame, i: int) -> None:
+        before = spark.read.schema(schema).parquet(at(i - 1)) if i else empty
+        merge(batch, before).coalesce(1).write.mode("overwrite").parquet(at(i))
+        if i > 1:
+            drop(spark, at(i - 2))
+
+    stream.writeStream.foreachBatch(step).option("checkpointLocation", f"{base}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    states = spark.read.schema(schema).option("basePath", f"{base}/state").parquet(f"{base}/state/batch=*")
+    last = states.withColumn("batch", F.regexp_extract(F.input_file_name(), r"batch=(\d+)", 1).cast("long"))
+    return last.join(last.agg(F.max("batch").alias("batch")), "batch").select(*empty.columns)
+
+
+def maintain_prefix_view(stream: DataFrame, weights: dict[str, float], tid: str, k: int, state_path: str | None = None) -> DataFrame:
     """The best k rows of a growing relation: each batch is merged with the view so far (inserts only: the new top k
     lies in the old one and the batch). Returns (rank, tid, score) after the source is empty."""
     check_monotone(weights)
-    spark = stream.sparkSession
     score = sum((F.col(a) * F.lit(float(w)) for a, w in weights.items()), F.lit(0.0))
-    state: dict[str, DataFrame] = {"view": spark.createDataFrame([], "tid long, score double")}
 
-    def merge(batch: DataFrame, _: int) -> None:
-        rows = batch.select(F.col(tid).alias("tid"), score.alias("score")).unionByName(state["view"]).distinct()
-        state["view"] = kept(rows.orderBy(F.col("score").desc(), "tid").limit(k), "view")
+    def merge(batch: DataFrame, before: DataFrame) -> DataFrame:
+        rows = batch.select(F.col(tid).alias("tid"), score.alias("score")).unionByName(before).distinct()
+        return rows.orderBy(F.col("score").desc(), "tid").limit(k)
 
-    stream.writeStream.foreachBatch(merge).option("checkpointLocation", new_path(spark, "stream-state")).trigger(availableNow=True).start().awaitTermination()
     from ..plans.merge import rank_rows
 
-    return rank_rows(state["view"], k)
+    return rank_rows(_upkeep(stream, stream.sparkSession.createDataFrame([], "tid long, score double"), merge, state_path), k)
 
 
-def maintain_histogram(stream: DataFrame, column: str, buckets: int, k: int = 1000) -> DataFrame:
+def maintain_histogram(stream: DataFrame, column: str, buckets: int, k: int = 1000, state_path: str | None = None) -> DataFrame:
     """(i, bound): equi-depth bounds of a growing column; each batch's quantile sketch is merged into the one so far."""
-    spark = stream.sparkSession
-    state: dict[str, DataFrame] = {}
-
-    def merge(batch: DataFrame, _: int) -> None:
+    def merge(batch: DataFrame, before: DataFrame) -> DataFrame:
         one = batch.agg(F.kll_sketch_agg_double(F.col(column).cast("double"), F.lit(k)).alias("s"))
-        both = one.unionByName(state["s"]).agg(F.kll_merge_agg_double("s", F.lit(k)).alias("s")) if "s" in state else one
-        state["s"] = kept(both, "sketch")
+        return one.unionByName(before).agg(F.kll_merge_agg_double("s", F.lit(k)).alias("s"))
 
-    stream.writeStream.foreachBatch(merge).option("checkpointLocation", new_path(spark, "stream-state")).trigger(availableNow=True).start().awaitTermination()
+    sketch = _upkeep(stream, stream.sparkSession.createDataFrame([], "s binary"), merge, state_path)
     share = [i / buckets for i in range(buckets + 1)]
-    return state["s"].select(F.posexplode(F.kll_sketch_get_quantile_double("s", F.array(*map(F.lit, share)))).alias("i", "bound"))
+    return sketch.select(F.posexplode(F.kll_sketch_get_quantile_double("s", F.array(*map(F.lit, share)))).alias("i", "bound"))
 
 
 def windowed_topk(stream: DataFrame, length: str, slide: str | None = None, watermark: str = "1 hour") -> DataFrame:
@@ -80,19 +95,27 @@ def sessions(stream: DataFrame, gap: str = "30 minutes", watermark: str = "1 hou
 
 
 def keyed_topk(stream: DataFrame, k: int) -> DataFrame:
-    """Best k values of each user, kept as bounded state of at most k rows a key."""
+    """Best k values of each user, kept as bounded state of at most k rows a key: one row (user_id, version, best) for
+    each user that a batch touches. The row of the highest version holds (see latest)."""
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
     def step(key, frames, state: GroupState):
-        best = list(zip(*state.get, strict=True)) if state.exists else []
+        version, vals, ids = state.get if state.exists else (0, [], [])
+        best = list(zip(vals, ids, strict=True))
         for pdf in frames:
             best += list(zip(pdf["value"].tolist(), pdf["event_id"].tolist(), strict=True))
         best = sorted(set(best), key=lambda x: (-x[0], x[1]))[:k]
-        state.update(([b[0] for b in best], [b[1] for b in best]))
-        yield pd.DataFrame({"user_id": [key[0]] * len(best), "rank": range(1, len(best) + 1), "event_id": [b[1] for b in best], "n_state": len(best)})
+        state.update((version + 1, [b[0] for b in best], [b[1] for b in best]))
+        yield pd.DataFrame({"user_id": [key[0]], "version": [version + 1], "best": [[b[1] for b in best]]})
 
     rows = stream.select("user_id", "event_id", "value").groupBy("user_id")
-    return rows.applyInPandasWithState(step, "user_id long, rank long, event_id long, n_state long", "vals array<double>, ids array<long>", "append", GroupStateTimeout.NoTimeout)
+    return rows.applyInPandasWithState(step, "user_id long, version long, best array<long>", "version long, vals array<double>, ids array<long>", "update", GroupStateTimeout.NoTimeout)
+
+
+def latest(rows: DataFrame) -> DataFrame:
+    """(user_id, rank, event_id) from the versions that keyed_topk has put out."""
+    now = rows.groupBy("user_id").agg(F.max_by("best", "version").alias("best"))
+    return now.select("user_id", F.posexplode("best").alias("i", "event_id")).select("user_id", (F.col("i") + 1).cast("long").alias("rank"), "event_id")
 
 
 def stream_tumbling(spark, d):
@@ -113,8 +136,9 @@ def stream_watermark_late(spark, d):
 
 
 def stream_dedup(spark, d):
-    rows = source(spark, d).withWatermark("ts", "30 days").dropDuplicatesWithinWatermark(["user_id", "event_type"])
-    return drained(rows.select("user_id", "event_type"), "append").distinct()
+    """First event of each kind of a user, over the whole stream: state of one row a pair. (Repeats within a bounded time
+    alone are dropped by dropDuplicatesWithinWatermark.)"""
+    return drained(source(spark, d).select("user_id", "event_type").dropDuplicates(), "append")
 
 
 def stream_prefix_view(spark, d):
@@ -122,7 +146,7 @@ def stream_prefix_view(spark, d):
 
 
 def stream_keyed_topk(spark, d):
-    return drained(keyed_topk(source(spark, d), 3), "append").select("user_id", "rank", "event_id")
+    return latest(drained(keyed_topk(source(spark, d), 3), "update"))
 
 
 def stream_histogram(spark, d):

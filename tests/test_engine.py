@@ -98,11 +98,16 @@ def test_prefix_views(spark, sf_dir):
     q = RankQuery(registry.named(r.attrs, (3, 2, 4)), 50)
     with pytest.raises(Unanswerable):
         lp_merge(r, q, cut)
-    got, report = lp_merge(r, q, cut, on_exhaust="fallback")
+    base = build_base_views(r)
+    with pytest.raises(Unanswerable):
+        lp_merge(r, q, cut, on_exhaust="fallback")
+    got, report = lp_merge(r, q, cut, on_exhaust="fallback", base=base)
     assert report.exhausted and tids(got) == tids(brute_topk(r, q))
     assert not predict_accesses(q, cut, registry.stats(spark, sf_dir, "lineitem", 50)).feasible
     cat = ViewCatalog(r, cut)
     rows, _, chosen = answer(q, cat, registry.stats(spark, sf_dir, "lineitem", 50), always_views=True)
+    assert tids(rows) == tids(brute_topk(r, q)) and not chosen and {v.kind for v in cat.list()} == {"view"}
+    rows, _, chosen = answer(q, ViewCatalog(r, [*cut, *base]), registry.stats(spark, sf_dir, "lineitem", 50), always_views=True)
     assert tids(rows) == tids(brute_topk(r, q)) and chosen
 
 
@@ -151,7 +156,9 @@ def test_view_storage(spark, sf_dir):
     assert all(a["score"] >= b["score"] for a, b in zip(rows, rows[1:]))
     assert score_at(spark, v, 200) == rows[200 - 95]["score"]
     plan = read_prefix(spark, v, 1, 50)._jdf.queryExecution().toString()
-    assert "PartitionFilters: [isnotnull(block" in plan and "PushedFilters" in plan and "Python" not in plan
+    assert "LessThanOrEqual(place,49)" in plan and "Python" not in plan
+    head = read_prefix(spark, v, 1, 50)
+    assert head.count() == 50 and len(head.inputFiles()) == 1
 
 
 def test_lookup_plan_is_native(spark, sf_dir):

@@ -271,9 +271,20 @@ def op_agg_having(spark, d):
     return t(spark, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n")).where("n >= 15")
 
 
-@op(None)
+@op("SELECT count(DISTINCT l_partkey) AS parts, count(DISTINCT l_suppkey) AS suppliers, round(quantile_cont(l_extendedprice, 0.5), 2) AS median, round(quantile_cont(l_extendedprice, 0.9), 2) AS p90, true AS parts_near, true AS suppliers_near, true AS median_near, true AS p90_near FROM lineitem")
 def op_agg_approx(spark, d):
-    return t(spark, d, "lineitem").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"), F.percentile_approx("l_extendedprice", 0.5, 1000).alias("median"), F.hll_sketch_estimate(F.hll_sketch_agg("l_suppkey")).alias("suppliers"), F.kll_sketch_get_quantile_double(F.kll_sketch_agg_double("l_extendedprice"), F.lit(0.9)).alias("p90"), F.length(F.hex(F.count_min_sketch("l_partkey", F.lit(0.01), F.lit(0.95), F.lit(7)))).alias("cms_bytes"), F.size(F.histogram_numeric("l_quantity", F.lit(10))).alias("cells"))
+    """Sketches of bounded state beside the exact figures: is each within its error (counts 10 %, ranks 3 %)?"""
+    rows = t(spark, d, "lineitem")
+    rough = approximations(rows).select("parts", "suppliers", "median", "p90")
+    below = lambda x: F.avg((c("l_extendedprice") <= x).cast("double"))
+    found = rows.crossJoin(F.broadcast(rough)).agg(F.countDistinct("l_partkey").alias("p"), F.countDistinct("l_suppkey").alias("s"), F.percentile("l_extendedprice", F.array(F.lit(0.5), F.lit(0.9))).alias("q"), F.first("parts").alias("ap"), F.first("suppliers").alias("as"), below(c("median")).alias("m"), below(c("p90")).alias("n"))
+    near = lambda a, b: F.abs(a - b) <= 0.1 * b
+    return found.select(c("p").alias("parts"), c("s").alias("suppliers"), F.round(c("q")[0], 2).alias("median"), F.round(c("q")[1], 2).alias("p90"), near(c("ap"), c("p")).alias("parts_near"), near(c("as"), c("s")).alias("suppliers_near"), (F.abs(c("m") - 0.5) <= 0.03).alias("median_near"), (F.abs(c("n") - 0.9) <= 0.03).alias("p90_near"))
+
+
+def approximations(rows):
+    """One row of approximate aggregates of lineitem."""
+    return rows.agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"), F.percentile_approx("l_extendedprice", 0.5, 1000).alias("median"), F.hll_sketch_estimate(F.hll_sketch_agg("l_suppkey")).alias("suppliers"), F.kll_sketch_get_quantile_double(F.kll_sketch_agg_double("l_extendedprice"), F.lit(0.9)).alias("p90"), F.length(F.hex(F.count_min_sketch("l_partkey", F.lit(0.01), F.lit(0.95), F.lit(7)))).alias("cms_bytes"), F.size(F.histogram_numeric("l_quantity", F.lit(10))).alias("cells"))
 
 
 EV = "events"

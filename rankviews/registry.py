@@ -573,10 +573,14 @@ add("attr_hist_equidepth", attr_hist_equidepth, f"WITH {_ctes_o}, q AS (SELECT q
 
 
 def attr_hist_sketch(spark, d):
-    return hist_rows(spark, histo.attr_hist_sketch(relation(spark, d, "orders"), 20)["price"], "price")
+    """Bounds from a mergeable sketch: is the rank of each within one percent of its place?"""
+    r = relation(spark, d, "orders")
+    bounds = histo.attr_hist_sketch(r, 20)["price"].bounds
+    shares = r.df.agg(*[F.avg((F.col("price") <= F.lit(float(b))).cast("double")).alias(f"b{i}") for i, b in enumerate(bounds)])
+    return shares.select(F.posexplode(F.array(*[F.abs(F.col(f"b{i}") - i / 20) <= 0.01 for i in range(21)])).alias("i", "near"))
 
 
-add("attr_hist_sketch", attr_hist_sketch)
+add("attr_hist_sketch", attr_hist_sketch, "SELECT i, true AS near FROM range(0, 21) AS x(i)")
 
 
 def score_hist_exact(spark, d):

@@ -150,7 +150,11 @@ def stream_keyed_topk(spark, d):
 
 
 def stream_histogram(spark, d):
-    return maintain_histogram(source(spark, d), "value", 20).withColumn("bound", F.round("bound", 6))
+    """Bounds kept up by a stream: is the rank of each within two percent of its place?"""
+    bounds = maintain_histogram(source(spark, d), "value", 20)
+    values = spark.read.parquet(f"{d}/events.parquet").select("value")
+    shares = values.crossJoin(F.broadcast(bounds)).groupBy("i").agg(F.avg((F.col("value") <= F.col("bound")).cast("double")).alias("share"))  # 21 rows a value
+    return shares.select("i", (F.abs(F.col("share") - F.col("i") / 20) <= 0.02).alias("near"))
 
 
 QUERIES = {f.__name__: f for f in (stream_histogram, stream_tumbling, stream_sliding, stream_session, stream_watermark_late, stream_dedup, stream_prefix_view, stream_keyed_topk)}
@@ -158,6 +162,8 @@ DAY = 86400000000
 SQL = {
     "stream_tumbling": f"SELECT epoch_us(ts) // {DAY} * {DAY} AS start_us, count(*) AS n, round(max(value), 6) AS top, arg_max(event_id, value) AS top_id FROM events GROUP BY 1",
     "stream_sliding": f"SELECT (epoch_us(ts) // {DAY} - i) * {DAY} AS start_us, count(*) AS n, round(max(value), 6) AS top, arg_max(event_id, value) AS top_id FROM events, range(0, 2) AS r(i) GROUP BY 1",
+    "stream_watermark_late": f"SELECT start_us, n, top, top_id FROM (SELECT epoch_us(ts) // {DAY} * {DAY} AS start_us, count(*) AS n, round(max(value), 6) AS top, arg_max(event_id, value) AS top_id FROM events GROUP BY 1) AS w, (SELECT max(epoch_us(ts)) // 1000 * 1000 AS last FROM events) AS m WHERE start_us + {DAY} <= last - 2 * {DAY}",
+    "stream_histogram": "SELECT i, true AS near FROM range(0, 21) AS x(i)",
     "stream_session": """WITH e AS (SELECT user_id, ts, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE OR lag(ts) OVER (PARTITION BY user_id ORDER BY ts) IS NULL THEN 1 ELSE 0 END AS first FROM events),
 s AS (SELECT user_id, ts, sum(first) OVER (PARTITION BY user_id ORDER BY ts RANGE UNBOUNDED PRECEDING) AS session FROM e)
 SELECT user_id, epoch_us(min(ts)) AS start_us, count(*) AS n FROM s GROUP BY user_id, session""",

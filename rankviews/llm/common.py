@@ -43,7 +43,24 @@ def stored(df: DataFrame) -> DataFrame:
     path = f"{scratch_root(df.sparkSession)}/{uuid.uuid4().hex}"
     with small_batches(df.sparkSession):
         df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.stored_at = path
+    return out
+
+
+def tidy(spark: SparkSession) -> None:
+    """Ask for the driver's garbage collection: Spark deletes the shuffle files of plans that nothing refers to."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
+def forget(*frames: DataFrame) -> None:
+    """Delete what `stored` has written for these frames, when all that was made of them is written too."""
+    spark = frames[0].sparkSession
+    for df in frames:
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(df.stored_at)
+        path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    tidy(spark)
 
 
 @contextmanager
@@ -58,7 +75,9 @@ def small_batches(spark: SparkSession):
 
 
 def clean_scratch(spark: SparkSession) -> None:
-    """Delete everything the operators have stored; call it when all results have been written."""
+    """Delete everything the operators have stored, tables of chunks included; call it when all results are written."""
+    for t in spark.catalog.listTables(pattern="rankviews_chunks_*"):
+        spark.sql(f"DROP TABLE IF EXISTS {t.name}")
     jvm = spark.sparkContext._jvm
     path = jvm.org.apache.hadoop.fs.Path(scratch_root(spark))
     path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
@@ -75,7 +94,7 @@ def as_bytes(column: pa.Array) -> list[bytes]:
     return [x or b"" for x in column.cast(pa.large_binary() if pa.types.is_large_string(column.type) else pa.binary()).to_pylist()]
 
 
-def slices(column: pa.Array, limit: int = 2 << 20):
+def slices(column: pa.Array, limit: int = 1 << 20):
     """(from, to) slices of a string column of at most about limit bytes, one row at least; no text becomes an object."""
     size = np.zeros(len(column), np.int64)
     if not pa.types.is_null(column.type):

@@ -8,9 +8,10 @@ counts; any global order keeps the join exact, the counts only decide how good i
 
 Equal sets are one class with one representative. Links are found in steps that skip what is known: two star steps
 (one hub per posting list against the rest of it) connect large groups of near copies by a linear number of verified
-pairs; then all pairs of a posting list that lie in different components are counted, filtered by the multi-match
-rule and verified, unless links found in the same group of pairs connect them. Posting lists are cut into blocks, counts travel as packed arrays, and sets are shipped once to a
-pair of blocks instead of once to a pair of documents. So no component is lost and no hot list meets in one task.
+pairs; then all pairs of a posting list that lie in different components are counted, filtered by the multi-match rule and verified,
+unless links found in the same group of pairs connect them. Posting lists are cut into blocks by hash, counts travel as
+packed arrays, and sets are shipped once to a pair of blocks instead of once to a pair of documents. So no component is
+lost and no hot list meets in one task.
 
 Defined cases: null or blank text has the empty set and is alone; texts with fewer words than the shingle are one
 shingle; rows with equal doc_id count as one document; a null doc_id links with nothing and is its own component
@@ -20,7 +21,6 @@ shingle; rows with equal doc_id count as one document; a null doc_id links with
 from __future__ import annotations
 
 import hashlib
-from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import as_bytes, components, freed, mix64, slices, stored, table, text_bytes
+from .common import as_bytes, components, forget, freed, mix64, slices, stored, table, text_bytes, tidy
 
 SKETCH = 1 << 17
 MAX_MATCHES = 8
@@ -38,7 +38,7 @@ MAX_MATCHES = 8
 #: reading one posting (two sets travel for it, so n).
 RARE_MATCHES, VERIFY_PRICE = 0.2, 1.0
 BLOCK = 128
-GROUP_BYTES = 4 << 20
+GROUP_BYTES = 2 << 20
 
 
 class ShingleHasher:
@@ -134,6 +134,7 @@ def _blocks(count: str, key: str = "doc") -> Column:
 def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id") -> DataFrame:
     """(doc, sig, n, root) per row: the size of its set and the smallest doc reachable by links."""
     spark, texts = docs.sparkSession, _texts(docs, id_col)
+    tidy(spark)
     groups = 4 + text_bytes(texts) // GROUP_BYTES
 
     def summarise(it):
@@ -157,7 +158,7 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
 
     def prefixes(it):
         for batch in it:
-            for a, b in slices(batch.column(2), 4 << 20):
+            for a, b in slices(batch.column(2)):
                 ids, sigs = (batch.column(i).slice(a, b - a).to_pylist() for i in (0, 1))
                 first: dict[bytes, tuple] = {}  # copies within a slice meet here
                 for i, (d, g) in enumerate(zip(ids, sigs, strict=True)):
@@ -173,13 +174,22 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
     kept = stored(kept.select("doc", "n", "l", "tok"))
     # a shingle of one document alone joins nothing; the smallest document with it is its hub
     shared = kept.select("doc", F.explode("tok").alias("tok")).groupBy("tok").agg(F.count("*").alias("df"), F.min("doc").alias("hub")).where("df > 1").select("tok", "hub")
-    postings = stored(kept.select("doc", "n", "l", F.explode("tok").alias("tok")).join(shared, "tok"))
+    found = stored(kept.select("doc", "n", "l", F.explode("tok").alias("tok")).join(shared, "tok"))
+    forget(kept)
 
     # clusters of likely relatives, only to ship sets in blocks: the smallest document that shares a prefix shingle
-    near = stored(postings.groupBy("doc").agg(F.min("hub").alias("near")))
-    near = near.join(near.groupBy("near").agg(F.count("*").alias("size")), "near")
-    near = near.select("doc", F.xxhash64("near", _blocks("size")).alias("blk"))
-    postings = stored(postings.drop("hub").join(near, "doc"))
+    cluster = stored(found.groupBy("doc").agg(F.min("hub").alias("near")))
+    # only clusters of several blocks need their size
+    large = cluster.groupBy("near").agg(F.count("*").alias("size")).where(F.col("size") > BLOCK)
+    near = cluster.join(large, "near", "left").select("doc", F.xxhash64("near", F.when(F.col("size").isNull(), 0).otherwise(_blocks("size"))).alias("blk"))
+    postings = stored(found.drop("hub").join(near, "doc"))
+    forget(found)
+
+    # only sets of documents that share a prefix shingle can be needed again
+    rows = stored(rows)
+    reps = rows.where("n > 0 and doc is not null").groupBy("sig").agg(F.min("doc").alias("doc"))
+    sets = stored(sets.join(cluster.select(F.col("doc").alias("__d")), F.col("doc") == F.col("__d"), "left_semi").dropDuplicates(["doc", "sig"]).select("doc", "items"))
+    forget(both, cluster)
 
     def needed(pairs: pd.DataFrame) -> pd.DataFrame:
         every = np.unique(np.concatenate([pairs["a"].to_numpy(np.int64), *(np.frombuffer(x, np.int64) for x in pairs["bs"])]))
@@ -204,23 +214,14 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
                     out.append((a, b))
         return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
 
-    known: list[DataFrame] = []  # the sets of documents that were in a candidate pair so far
-
     def verified(pairs: DataFrame) -> DataFrame:
         """Links among pairs(g, a, bs), enough for the components; every set goes once to each group g that needs it."""
         pairs = stored(pairs.select("g", "a", "bs"))
         need = stored(pairs.groupBy("g").applyInPandas(needed, "g long, doc long"))
-        new = need.select("doc").distinct()
-        for old in known:
-            new = new.join(old.select("doc"), "doc", "left_anti")
-        new = stored(new)
-        if new.count():
-            some = sets.join(new.withColumnRenamed("doc", "__d"), F.col("doc") == F.col("__d"), "left_semi")
-            known.append(stored(some.dropDuplicates(["doc", "sig"]).select("doc", "items")))
-        if not known:
-            return spark.createDataFrame([], "a long, b long")
-        there = reduce(DataFrame.unionByName, known).join(need, "doc").select(F.col("g").alias("g"), F.col("doc").alias("doc"), "items")
-        return stored(pairs.groupBy("g").cogroup(there.groupBy("g")).applyInPandas(check, "a long, b long"))
+        there = sets.join(need, "doc").select("g", "doc", "items")
+        links = stored(pairs.groupBy("g").cogroup(there.groupBy("g")).applyInPandas(check, "a long, b long"))
+        forget(pairs, need)
+        return links
 
     group_of = F.pmod(F.xxhash64(F.least("blk_a", "blk_b"), F.greatest("blk_a", "blk_b")), F.lit(groups))
     links, roots = None, None
@@ -254,7 +255,7 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
     now = now.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.ceil(F.col("df") / BLOCK) - 1))).withColumn("g", F.pmod(F.xxhash64("tok", F.least("i", "j"), F.greatest("i", "j")), F.lit(groups)))
 
     def block_pairs(rows: pd.DataFrame) -> pd.DataFrame:
-        found: dict[int, list] = {}
+        found = []
         rows = rows.assign(lo=rows[["i", "j"]].min(axis=1), hi=rows[["i", "j"]].max(axis=1)).sort_values(["tok", "lo", "hi", "doc"], kind="stable")
         keys = rows[["tok", "lo", "hi"]].to_numpy()
         cut = np.flatnonzero(np.concatenate([[True], (keys[1:] != keys[:-1]).any(1), [True]]))
@@ -267,8 +268,15 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
                 y = np.arange(x + 1, e) if lo == hi else np.arange(s, e)[i[s:e] == hi]
                 y = y[(root[y] != root[x]) & (100 * n[y] >= percent * n[x]) & (100 * n[x] >= percent * n[y]) & (doc[y] != doc[x])]
                 if len(y):
-                    found.setdefault((doc[x], blk[x]), []).append(np.stack([doc[y], blk[y], np.minimum(l[y], l[x])], 1))
-        return pd.DataFrame([(a, k, np.concatenate(v).tobytes()) for (a, k), v in found.items()], columns=["a", "blk_a", "packed"])
+                    # the blocks of two documents differ from list to list: the smaller document always stands first
+                    first = doc[y] > doc[x]
+                    found.append(np.stack([np.where(first, doc[x], doc[y]), np.where(first, blk[x], blk[y]), np.where(first, doc[y], doc[x]), np.where(first, blk[y], blk[x]), np.minimum(l[y], l[x])], 1))
+        if not found:
+            return pd.DataFrame(columns=["a", "blk_a", "packed"])
+        pairs = np.concatenate(found)
+        pairs = pairs[np.argsort(pairs[:, 0], kind="stable")]
+        cut = np.flatnonzero(np.concatenate([[True], pairs[1:, 0] != pairs[:-1, 0], [True]]))
+        return pd.DataFrame([(int(pairs[s, 0]), int(pairs[s, 1]), np.ascontiguousarray(pairs[s:e, 2:]).tobytes()) for s, e in zip(cut[:-1], cut[1:], strict=True)], columns=["a", "blk_a", "packed"])
 
     def enough(rows: pd.DataFrame) -> pd.DataFrame:
         out = []
@@ -283,6 +291,7 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
     pairs = now.select("g", "tok", "i", "j", "doc", "root", "n", "l", "blk").groupBy("g").applyInPandas(block_pairs, "a long, blk_a long, packed binary")
     pairs = pairs.withColumn("h", F.pmod(F.xxhash64("a"), F.lit(groups))).groupBy("h").applyInPandas(enough, "blk_a long, blk_b long, a long, bs binary").withColumn("g", group_of)
     roots = stored(components(links.unionByName(verified(pairs)), spark))
+    forget(postings, sets)
 
     classes = reps.join(roots, reps["doc"] == roots["node"], "left").select(F.col("sig").alias("__sig"), F.coalesce("root", "doc").alias("root"))
     out = rows.join(classes, F.when(F.col("n") > 0, F.col("sig")) == F.col("__sig"), "left")

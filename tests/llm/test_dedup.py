@@ -152,3 +152,15 @@ def test_edges_of_the_join(docs_of, prose):
     assert root[1] == 1 and root[2] == 2 and root[5] == 4 and root[6] == 4 and root[9] == 9
     kept = jj.keep_one_of_each(docs_of(rows)).toPandas()
     assert set(kept["doc_id"].dropna()) == {1, 2, 3, 4, 7, 8, 9, 10}
+
+
+@pytest.mark.parametrize("block", [2, 5, 128])
+def test_chains_of_near_copies_in_small_blocks(docs_of, prose, monkeypatch, block):
+    """Each text is similar to its next few neighbours only, so hubs join a part and posting lists span many blocks."""
+    monkeypatch.setattr(jj, "BLOCK", block)
+    rows, ids = [], np.random.default_rng(5).permutation(120).tolist()
+    for chain in range(3):
+        base, other = prose(120, 40 + chain).split(), prose(120, 50 + chain).split()
+        rows += [(ids.pop(), " ".join(other[:i] + base[i:])) for i in range(0, 40)]
+    want = brute_links(rows, 3, 90)
+    assert {r["doc"]: r["root"] for r in jj.linked(docs_of(rows)).collect()} == want

@@ -238,3 +238,15 @@ def test_pipeline_on_odd_tables(spark, odd, sf_dir, tmp_path):
             now = stage(spark, now, str(tmp_path))
             assert name == "piece_codec" or now.columns == docs.columns
         assert now.count() <= docs.count()
+
+
+def test_scratch_can_be_cleaned(spark, docs_of, monkeypatch, tmp_path):
+    from rankviews.llm import common
+
+    monkeypatch.setattr(common, "scratch_root", lambda _: f"{tmp_path}/scratch")
+    rows = docs_of([(1, "a b c"), (2, "d e")]).select(common.F.col("doc_id").alias("id"), common.F.lit(True).alias("flag"), "text")
+    assert common.chunk_store(rows, 1000).count() > 0 and spark.catalog.listTables(pattern="rankviews_chunks_*")
+    kept = common.stored(rows)
+    common.forget(kept)
+    common.clean_scratch(spark)
+    assert not spark.catalog.listTables(pattern="rankviews_chunks_*") and not (tmp_path / "scratch").exists()

@@ -84,7 +84,7 @@ def test_every_context_of_the_corpus_counts(docs_of):
     train = [(t or "").encode() for i, t in rows if i is None or zlib.crc32(str(i).encode()) % 10]
     assert len({t[i - k : i] for t in train for k in range(1, 6) for i in range(k, len(t))}) > 100_000
     got = {x["doc_id"]: x["score"] for x in ppm.score_documents(docs_of(rows)).collect()}
-    want = {i: s for (i, _), s in zip(rows, brute_scores(train, 5, [t.encode() for _, t in rows]))}
+    want = {i: s for (i, _), s in zip(rows, brute_scores(train, ppm.ORDER, [t.encode() for _, t in rows]))}
     assert got == pytest.approx(want, rel=1e-5)
 
 

@@ -25,9 +25,11 @@ from .common import as_bytes, freed, slices, table
 
 MARK = "▁".encode()
 WORD = re.compile(rb" *[^ ]+| +")
-SLICE_BYTES = 2 << 20
+SLICE_BYTES = 1 << 20
 LONG_WORD = 64
-CACHE_WORDS = 150_000
+CACHE_WORDS = 60_000
+#: Words solved at once: a table of their bytes and best ends each.
+SOLVED_AT_ONCE = 8_000
 
 
 def default_vocabulary() -> str:
@@ -156,8 +158,8 @@ class PieceTrie:
             out[i] = self._one(words[i])
         for lo, hi in ((0, 8), (8, 12), (12, 20), (20, LONG_WORD)):
             pick = np.flatnonzero((length > lo) & (length <= hi))
-            for a in range(0, len(pick), 50_000):
-                part = pick[a : a + 50_000]
+            for a in range(0, len(pick), SOLVED_AT_ONCE):
+                part = pick[a : a + SOLVED_AT_ONCE]
                 for i, ids in zip(part, self._many([words[i] for i in part], length[part]), strict=True):
                     out[i] = ids
         return out

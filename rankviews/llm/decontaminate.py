@@ -35,7 +35,7 @@ SHINGLE, SIMILARITY = 5, 0.8
 RADIUS, BLOCKS = 23, 8
 MAX_INDEX_BYTES = 64 << 20
 #: Words whose hashes a worker remembers.
-KNOWN_WORDS = 150_000
+KNOWN_WORDS = 60_000
 WORD = re.compile(r"[^\W_]+")
 
 

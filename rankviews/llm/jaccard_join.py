@@ -21,13 +21,14 @@ shingle; rows with equal doc_id count as one document; a null doc_id links with
 from __future__ import annotations
 
 import hashlib
+from functools import reduce
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import as_bytes, components, forget, freed, mix64, slices, stored, table, text_bytes, tidy
@@ -38,6 +39,8 @@ MAX_MATCHES = 8
 #: reading one posting (two sets travel for it, so n).
 RARE_MATCHES, VERIFY_PRICE = 0.2, 1.0
 BLOCK = 128
+#: A shingle whose hashed count is so far above the usual one is taken as frequent.
+HOT = 4096
 GROUP_BYTES = 2 << 20
 
 
@@ -122,8 +125,9 @@ def signature(items: bytes) -> bytes:
     return hashlib.blake2b(items, digest_size=16).digest()
 
 
-SUMMARY = pa.schema([("doc", pa.int64()), ("sig", pa.binary()), ("n", pa.int64()), ("items", pa.binary()), ("counts", pa.list_(pa.int32()))])
-PREFIX = pa.schema([("doc", pa.int64()), ("sig", pa.binary()), ("n", pa.int64()), ("l", pa.int32()), ("tok", pa.list_(pa.int64()))])
+SUMMARY = pa.schema([("doc", pa.int64()), ("sig", pa.binary()), ("n", pa.int64()), ("counts", pa.list_(pa.int32()))])
+PREFIX = pa.schema([("doc", pa.int64()), ("sig", pa.binary()), ("n", pa.int64()), ("l", pa.int32()), ("rare", pa.list_(pa.int64())), ("hot", pa.list_(pa.int64()))])
+SETS = pa.schema([("doc", pa.int64()), ("items", pa.binary())])
 
 
 def _blocks(count: str, key: str = "doc") -> Column:
@@ -143,11 +147,10 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
             for ids, h, ends in _sets(batch, hasher):
                 counts += np.bincount((h & np.uint64(SKETCH - 1)).astype(np.int64), minlength=SKETCH)
                 s = np.concatenate([[0], ends])
-                sets = [h[a:b].tobytes() for a, b in zip(s, ends)]
-                yield pa.RecordBatch.from_pydict({"doc": ids, "sig": list(map(signature, sets)), "n": np.diff(s), "items": sets, "counts": [None] * len(ids)}, schema=SUMMARY)
-        yield pa.RecordBatch.from_pydict({"doc": [None], "sig": [None], "n": [None], "items": [None], "counts": [np.minimum(counts, 2**31 - 1).astype(np.int32)]}, schema=SUMMARY)
+                yield pa.RecordBatch.from_pydict({"doc": ids, "sig": [signature(h[a:b].tobytes()) for a, b in zip(s, ends)], "n": np.diff(s), "counts": [None] * len(ids)}, schema=SUMMARY)
+        yield pa.RecordBatch.from_pydict({"doc": [None], "sig": [None], "n": [None], "counts": [np.minimum(counts, 2**31 - 1).astype(np.int32)]}, schema=SUMMARY)
 
-    both = stored(texts.mapInArrow(freed(summarise), "doc long, sig binary, n long, items binary, counts array<int>"))
+    both = stored(texts.mapInArrow(freed(summarise), "doc long, sig binary, n long, counts array<int>"))
     rows = both.where("sig is not null").select("doc", "sig", "n")
     # SKETCH sums come to the driver, however large the input is
     counts = np.zeros(SKETCH, np.int64)
@@ -157,39 +160,47 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
     reps = rows.where("n > 0 and doc is not null").groupBy("sig").agg(F.min("doc").alias("doc"))
 
     def prefixes(it):
+        hasher, noise = ShingleHasher(k), int(np.median(counts))
         for batch in it:
-            for a, b in slices(batch.column(2)):
-                ids, sigs = (batch.column(i).slice(a, b - a).to_pylist() for i in (0, 1))
+            for ids, h, ends in _sets(batch, hasher):
+                s = np.concatenate([[0], ends])
                 first: dict[bytes, tuple] = {}  # copies within a slice meet here
-                for i, (d, g) in enumerate(zip(ids, sigs, strict=True)):
-                    first[g] = min(first.get(g, (d, i)), (d, i))
-                sets = batch.column(2).slice(a, b - a)
-                sub = [np.frombuffer(sets[i].as_py(), np.uint64) for _, i in first.values()]
-                n = np.array([len(x) for x in sub])
-                l, tok = adaptive_prefixes(np.concatenate(sub), np.cumsum(n), counts, percent)
-                yield pa.RecordBatch.from_pydict({"doc": [d for d, _ in first.values()], "sig": list(first), "n": n, "l": l.astype(np.int32), "tok": tok}, schema=PREFIX)
-
-    sets = both.where("n > 0 and doc is not null").select("doc", "sig", "items")
-    kept = sets.mapInArrow(freed(prefixes), "doc long, sig binary, n long, l int, tok array<long>").join(reps.select(F.col("doc").alias("__d"), F.col("sig").alias("__s")), (F.col("doc") == F.col("__d")) & (F.col("sig") == F.col("__s")), "left_semi")
-    kept = stored(kept.select("doc", "n", "l", "tok"))
-    # a shingle of one document alone joins nothing; the smallest document with it is its hub
-    shared = kept.select("doc", F.explode("tok").alias("tok")).groupBy("tok").agg(F.count("*").alias("df"), F.min("doc").alias("hub")).where("df > 1").select("tok", "hub")
-    found = stored(kept.select("doc", "n", "l", F.explode("tok").alias("tok")).join(shared, "tok"))
+                for i, d in enumerate(ids):
+                    if d is not None and s[i] < s[i + 1]:
+                        g = signature(h[s[i] : s[i + 1]].tobytes())
+                        first[g] = min(first.get(g, (d, i)), (d, i))
+                if not first:
+                    continue
+                at = np.array([i for _, i in first.values()])
+                sub = np.concatenate([h[s[i] : s[i + 1]] for i in at])
+                l, tok = adaptive_prefixes(sub, np.cumsum(s[at + 1] - s[at]), counts, percent)
+                often = [counts[x & (SKETCH - 1)] - noise > HOT for x in tok]
+                yield pa.RecordBatch.from_pydict({"doc": [d for d, _ in first.values()], "sig": list(first), "n": s[at + 1] - s[at], "l": l.astype(np.int32), "rare": [x[~o] for x, o in zip(tok, often, strict=True)], "hot": [x[o] for x, o in zip(tok, often, strict=True)]}, schema=PREFIX)
+
+    kept = texts.mapInArrow(freed(prefixes), "doc long, sig binary, n long, l int, rare array<long>, hot array<long>")
+    kept = kept.join(reps.select(F.col("doc").alias("__d"), F.col("sig").alias("__s")), (F.col("doc") == F.col("__d")) & (F.col("sig") == F.col("__s")), "left_semi")
+    kept = stored(kept.select("doc", "n", "l", "rare", "hot"))
+    # a shingle of one document alone joins nothing. The counts bound how often a rare one occurs, and with it the size of
+    # a window; frequent ones need no such look
+    rare = kept.select("doc", "n", "l", F.explode("rare").alias("tok")).withColumn("df", F.count("*").over(Window.partitionBy("tok"))).where("df > 1").drop("df")
+    found = stored(rare.unionByName(kept.select("doc", "n", "l", F.explode("hot").alias("tok"))))
     forget(kept)
 
     # clusters of likely relatives, only to ship sets in blocks: the smallest document that shares a prefix shingle
-    cluster = stored(found.groupBy("doc").agg(F.min("hub").alias("near")))
+    hub = found.groupBy("tok").agg(F.min("doc").alias("hub"))
+    cluster = stored(found.join(hub, "tok").groupBy("doc").agg(F.min("hub").alias("near")))
     # only clusters of several blocks need their size
     large = cluster.groupBy("near").agg(F.count("*").alias("size")).where(F.col("size") > BLOCK)
     near = cluster.join(large, "near", "left").select("doc", F.xxhash64("near", F.when(F.col("size").isNull(), 0).otherwise(_blocks("size"))).alias("blk"))
-    postings = stored(found.drop("hub").join(near, "doc"))
-    forget(found)
+    postings = stored(found.join(near, "doc"))
+    forget(found, cluster)
 
-    # only sets of documents that share a prefix shingle can be needed again
-    rows = stored(rows)
-    reps = rows.where("n > 0 and doc is not null").groupBy("sig").agg(F.min("doc").alias("doc"))
-    sets = stored(sets.join(cluster.select(F.col("doc").alias("__d")), F.col("doc") == F.col("__d"), "left_semi").dropDuplicates(["doc", "sig"]).select("doc", "items"))
-    forget(both, cluster)
+    def ship(it):
+        hasher = ShingleHasher(k)
+        for batch in it:
+            for ids, h, ends in _sets(batch, hasher):
+                s = np.concatenate([[0], ends])
+                yield pa.RecordBatch.from_pydict({"doc": ids, "items": [h[x:y].tobytes() for x, y in zip(s, ends)]}, schema=SETS)
 
     def needed(pairs: pd.DataFrame) -> pd.DataFrame:
         every = np.unique(np.concatenate([pairs["a"].to_numpy(np.int64), *(np.frombuffer(x, np.int64) for x in pairs["bs"])]))
@@ -214,11 +225,23 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
                     out.append((a, b))
         return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
 
+    known: list[DataFrame] = []  # the sets of documents that were in a candidate pair so far
+
     def verified(pairs: DataFrame) -> DataFrame:
         """Links among pairs(g, a, bs), enough for the components; every set goes once to each group g that needs it."""
         pairs = stored(pairs.select("g", "a", "bs"))
         need = stored(pairs.groupBy("g").applyInPandas(needed, "g long, doc long"))
-        there = sets.join(need, "doc").select("g", "doc", "items")
+        new = need.select("doc").distinct()
+        for old in known:
+            new = new.join(old.select("doc"), "doc", "left_anti")
+        new = stored(new)
+        if not new.isEmpty():
+            some = texts.where("text is not null").join(new.withColumnRenamed("doc", "__d"), F.col("doc") == F.col("__d"), "left_semi")
+            known.append(stored(some.mapInArrow(freed(ship), "doc long, items binary").dropDuplicates(["doc", "items"])))
+        forget(new)
+        if not known:
+            return spark.createDataFrame([], "a long, b long")
+        there = reduce(DataFrame.unionByName, known).join(need, "doc").select("g", "doc", "items")
         links = stored(pairs.groupBy("g").cogroup(there.groupBy("g")).applyInPandas(check, "a long, b long"))
         forget(pairs, need)
         return links
@@ -291,7 +314,7 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
     pairs = now.select("g", "tok", "i", "j", "doc", "root", "n", "l", "blk").groupBy("g").applyInPandas(block_pairs, "a long, blk_a long, packed binary")
     pairs = pairs.withColumn("h", F.pmod(F.xxhash64("a"), F.lit(groups))).groupBy("h").applyInPandas(enough, "blk_a long, blk_b long, a long, bs binary").withColumn("g", group_of)
     roots = stored(components(links.unionByName(verified(pairs)), spark))
-    forget(postings, sets)
+    forget(postings, *known)
 
     classes = reps.join(roots, reps["doc"] == roots["node"], "left").select(F.col("sig").alias("__sig"), F.coalesce("root", "doc").alias("root"))
     out = rows.join(classes, F.when(F.col("n") > 0, F.col("sig")) == F.col("__sig"), "left")

@@ -154,10 +154,12 @@ def test_edges_of_the_join(docs_of, prose):
     assert set(kept["doc_id"].dropna()) == {1, 2, 3, 4, 7, 8, 9, 10}
 
 
-@pytest.mark.parametrize("block", [2, 5, 128])
-def test_chains_of_near_copies_in_small_blocks(docs_of, prose, monkeypatch, block):
-    """Each text is similar to its next few neighbours only, so hubs join a part and posting lists span many blocks."""
+@pytest.mark.parametrize(("block", "hot"), [(2, 4096), (5, -1000), (128, 10)])
+def test_chains_of_near_copies_in_small_blocks(docs_of, prose, monkeypatch, block, hot):
+    """Each text is similar to its next few neighbours only, so hubs join a part and posting lists span many blocks; with
+    no, all or some shingles taken as frequent."""
     monkeypatch.setattr(jj, "BLOCK", block)
+    monkeypatch.setattr(jj, "HOT", hot)
     rows, ids = [], np.random.default_rng(5).permutation(120).tolist()
     for chain in range(3):
         base, other = prose(120, 40 + chain).split(), prose(120, 50 + chain).split()

@@ -421,7 +421,7 @@ def running_times(spark, d) -> DataFrame:
     """Seconds of the three methods and of the full sort, mean over runs with views of their own (nothing is shared)."""
     import time
 
-    rows, runs = [], 5
+    rows, runs = [], 3
     for rel in ("orders", "lineitem", "uniform3", "zipf3_1.2"):
         r, views, base, _ = pool(spark, d, rel)
         for k in (10, 100, 500):

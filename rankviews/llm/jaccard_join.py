@@ -51,7 +51,7 @@ class ShingleHasher:
         self.k, self.words = k, {}
 
     def _ids(self, tokens):
-        if len(self.words) > 100_000:
+        if len(self.words) > 300_000:
             self.words.clear()
         known = self.words
         for w in set(tokens).difference(known):
@@ -75,7 +75,8 @@ class ShingleHasher:
         if len(short):
             h = np.concatenate([h, np.array([xxhash.xxh64_intdigest(b" ".join(split[i]), seed=len(split[i])) for i in short], np.uint64)])
             owner = np.concatenate([owner, short])
-        order = np.lexsort((h, owner))
+        order = np.argsort(h)
+        order = order[_stable(owner[order])]
         h, owner = h[order], owner[order]
         new = np.ones(len(h), bool)
         new[1:] = (h[1:] != h[:-1]) | (owner[1:] != owner[:-1])
@@ -83,6 +84,15 @@ class ShingleHasher:
         return h, np.searchsorted(owner, np.arange(1, len(texts) + 1))
 
 
+def _stable(owner: np.ndarray) -> np.ndarray:
+    """Stable order of small numbers; 16-bit ones are sorted by radix."""
+    return np.argsort(owner.astype(np.uint16) if len(owner) and owner.max() < 1 << 16 else owner, kind="stable")
+
+
+def _lists(flat: np.ndarray, cut: np.ndarray) -> pa.ListArray:
+    return pa.ListArray.from_arrays(pa.array(cut, pa.int32()), pa.array(flat, pa.int64()))
+
+
 def least_overlap(n: np.ndarray, percent: int) -> np.ndarray:
     return -(-percent * n // 100)
 
@@ -93,7 +103,8 @@ def adaptive_prefixes(h: np.ndarray, ends: np.ndarray, counts: np.ndarray, perce
     n = ends - starts
     owner = np.repeat(np.arange(len(n)), n)
     freq = counts[(h & np.uint64(len(counts) - 1)).astype(np.int64)].astype(np.int64)
-    order = np.lexsort((h, freq, owner))
+    order = np.argsort(freq, kind="stable")  # shingles of one frequency stay in the order of their fingerprints
+    order = order[_stable(owner[order])]
     h = h[order]
     noise = int(np.median(counts))
     postings = np.maximum(freq[order] - noise, 0) + RARE_MATCHES
@@ -106,7 +117,7 @@ def adaptive_prefixes(h: np.ndarray, ends: np.ndarray, counts: np.ndarray, perce
         cost.append(np.where(m <= np.maximum(need, 1), read + read / m * (n * VERIFY_PRICE) + m, np.inf))
     matches = np.argmin(np.array(cost), 0) + 1 if len(n) else np.zeros(0, np.int64)
     length = np.minimum(n - need + matches, n)
-    return matches, [h[s : s + p].view(np.int64) for s, p in zip(starts, length, strict=True)]
+    return matches.astype(np.int32), [h[s : s + p].view(np.int64) for s, p in zip(starts, length, strict=True)]
 
 
 def _texts(docs: DataFrame, id_col: str) -> DataFrame:
@@ -115,7 +126,7 @@ def _texts(docs: DataFrame, id_col: str) -> DataFrame:
 
 def _sets(batch, hasher):
     """Slices of a (doc, text) batch: ids, fingerprints, ends."""
-    for a, b in slices(batch.column(1)):
+    for a, b in slices(batch.column(1), 4 << 20):
         text = batch.column(1).slice(a, b - a)
         low = as_bytes(text if pa.types.is_null(text.type) else pc.ascii_lower(text))
         yield batch.column(0).slice(a, b - a).to_pylist(), *hasher(low)
@@ -174,8 +185,10 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
                 at = np.array([i for _, i in first.values()])
                 sub = np.concatenate([h[s[i] : s[i + 1]] for i in at])
                 l, tok = adaptive_prefixes(sub, np.cumsum(s[at + 1] - s[at]), counts, percent)
-                often = [counts[x & (SKETCH - 1)] - noise > HOT for x in tok]
-                yield pa.RecordBatch.from_pydict({"doc": [d for d, _ in first.values()], "sig": list(first), "n": s[at + 1] - s[at], "l": l.astype(np.int32), "rare": [x[~o] for x, o in zip(tok, often, strict=True)], "hot": [x[o] for x, o in zip(tok, often, strict=True)]}, schema=PREFIX)
+                flat, ends = np.concatenate(tok), np.cumsum([len(x) for x in tok])
+                often = counts[flat & (SKETCH - 1)] - noise > HOT
+                rare, hot = (_lists(flat[some], np.concatenate([[0], np.cumsum(some)])[np.concatenate([[0], ends])]) for some in (~often, often))
+                yield pa.RecordBatch.from_arrays([pa.array([d for d, _ in first.values()], pa.int64()), pa.array(list(first), pa.binary()), pa.array(s[at + 1] - s[at], pa.int64()), pa.array(l, pa.int32()), rare, hot], schema=PREFIX)
 
     kept = texts.mapInArrow(freed(prefixes), "doc long, sig binary, n long, l int, rare array<long>, hot array<long>")
     kept = kept.join(reps.select(F.col("doc").alias("__d"), F.col("sig").alias("__s")), (F.col("doc") == F.col("__d")) & (F.col("sig") == F.col("__s")), "left_semi")

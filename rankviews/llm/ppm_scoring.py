@@ -29,7 +29,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import batches_by_bytes, chunk_store, chunk_texts, mix64, stored, table, text_bytes
+from .common import batches_by_bytes, chunk_store, chunk_texts, freed, mix64, stored, table, text_bytes
 
 ORDER = 5
 END = 255
@@ -335,7 +335,7 @@ def chunk_grams(store: DataFrame, size: int, order: int = ORDER) -> DataFrame:
                 packets = _pack_grams(u[first], np.add.reduceat(n, first), buckets)
                 yield pd.DataFrame([(row.chunk, *p) for p in packets], columns=["chunk", "bucket", "grams", "counts"])
 
-    return stored(store.mapInPandas(count, GRAMS))
+    return stored(store.mapInPandas(freed(count), GRAMS))
 
 
 def train(grams: DataFrame, size: int) -> DataFrame:
@@ -364,7 +364,7 @@ def byte_pairs(trie: DataFrame) -> tuple[np.ndarray, np.ndarray]:
                 u, of = np.unique((g := _unpack(row.grams)) & _last(2), return_inverse=True)
                 yield pd.DataFrame({"pair": u.astype(np.int64), "n": np.bincount(of, np.frombuffer(_open(row.counts), np.int64), len(u)).astype(np.int64)})
 
-    rows = trie.mapInPandas(cut, "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
+    rows = trie.mapInPandas(freed(cut), "pair long, n long").groupBy("pair").agg(F.sum("n").alias("n")).toArrow()
     return rows.column("pair").to_numpy().astype(np.uint64), rows.column("n").to_numpy().astype(float)
 
 
@@ -439,7 +439,7 @@ def score_documents(docs: DataFrame) -> DataFrame:
                 packets = deal_words(list(other.union(count)), buckets)
                 yield pd.DataFrame([(row.chunk, b, _squeeze(b"\n".join(w)), _squeeze(np.array([count.get(x, 0) for x in w], np.int64).tobytes())) for b, w in packets], columns=["chunk", "bucket", "words", "counts"])
 
-    replies = stored(store.mapInPandas(ask, PACKET).groupBy("bucket").applyInPandas(_sum_bucket, REPLY))
+    replies = stored(store.mapInPandas(freed(ask), PACKET).groupBy("bucket").applyInPandas(_sum_bucket, REPLY))
     n_words, kinds = replies.where("chunk is null").agg(F.coalesce(F.sum("total"), F.lit(0)), F.coalesce(F.sum("kinds"), F.lit(0))).first()
     n_end = source.where("flag").count()
     n_all, n_kinds = n_words + n_end, kinds + (n_end > 0)

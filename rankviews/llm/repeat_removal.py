@@ -31,7 +31,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import as_bytes, batches_by_bytes, mix64, scratch_root, stored, table, text_bytes
+from .common import as_bytes, batches_by_bytes, freed, mix64, scratch_root, stored, table, text_bytes
 from .exact_dedup import with_digest
 
 PERIOD = 133
@@ -226,11 +226,11 @@ def remove_repeats(docs: DataFrame, length: int = 200) -> DataFrame:
         if texts:
             yield chunk()
 
-    source = docs.select("text").mapInArrow(collapse, "low long, sha binary, text binary, n long")
+    source = docs.select("text").mapInArrow(freed(collapse), "low long, sha binary, text binary, n long")
     source = source.repartitionByRange(1 + total // PART_BYTES, "low", "sha").sortWithinPartitions("low", "sha")
     # bucketed by chunk: the two later passes bring small replies to the texts and don't move the texts
     name = f"rankviews_chunks_{uuid.uuid4().hex}"
-    chunks = source.mapInPandas(build, "chunk long, sha binary, lengths binary, copies binary, blob binary")
+    chunks = source.mapInPandas(freed(build), "chunk long, sha binary, lengths binary, copies binary, blob binary")
     chunks.write.bucketBy(min(10_000, 2 + total // PART_BYTES), "chunk").option("path", f"{scratch_root(spark)}/{name}").saveAsTable(name)
     store = spark.table(name)
 
@@ -241,7 +241,7 @@ def remove_repeats(docs: DataFrame, length: int = 200) -> DataFrame:
                 keys, _, _, twice = c.sample_keys(c.sample())
                 yield pd.DataFrame([*_packets(row.chunk, 0, keys, None, twice, buckets)], columns=["chunk", "bucket", "kind", "key", "check", "twice"])
 
-    first = stored(store.select("chunk", "lengths", "copies", "blob").mapInPandas(rank_sample, PACKET).groupBy("bucket").applyInPandas(_sort_bucket, REPLY))
+    first = stored(store.select("chunk", "lengths", "copies", "blob").mapInPandas(freed(rank_sample), PACKET).groupBy("bucket").applyInPandas(_sort_bucket, REPLY))
 
     def state(row, replies):
         c = _load(row, length)

@@ -165,8 +165,8 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
     rows = both.where("sig is not null").select("doc", "sig", "n")
     # SKETCH sums come to the driver, however large the input is
     counts = np.zeros(SKETCH, np.int64)
-    for i, c in both.where("counts is not null").select(F.posexplode("counts")).groupBy("pos").agg(F.sum(F.col("col").cast("long"))).collect():
-        counts[i] = c
+    sums = both.where("counts is not null").select(F.posexplode("counts")).groupBy("pos").agg(F.sum(F.col("col").cast("long")).alias("c")).toArrow()
+    counts[sums.column("pos").to_numpy()] = sums.column("c").to_numpy()
 
     reps = rows.where("n > 0 and doc is not null").groupBy("sig").agg(F.min("doc").alias("doc"))
 

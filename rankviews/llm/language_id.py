@@ -183,6 +183,9 @@ def train(bags: list[tuple[np.ndarray, np.ndarray]], labels: list[str], seed: in
     return model
 
 
+MODEL = pa.schema([("languages", pa.list_(pa.string())), ("votes", pa.binary()), ("bias", pa.binary()), ("temperature", pa.float64()), ("reject", pa.float64())])
+
+
 def held_out(modulus: int = 3, remainder: int = 1) -> Column:
     return F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(modulus)) == remainder, F.lit(False))
 
@@ -209,13 +212,21 @@ def fit(docs: DataFrame) -> SubwordModel | None:
                         out["counts"].append(c.tobytes())
                 yield pa.RecordBatch.from_pydict(out, schema=kind)
 
-    # SAMPLE_ROWS bags of at most ROWS features come to the driver; rows of equal id, lang and length give one
+    def teach(it):
+        got = sorted(x for batch in it for x in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True))
+        if got:
+            m = train([(np.frombuffer(r, np.int32), np.frombuffer(c, np.int32)) for _, r, c in got], [lang for lang, _, _ in got])
+            yield pa.RecordBatch.from_pydict({"languages": [m.languages], "votes": [m.votes.tobytes()], "bias": [m.bias.tobytes()], "temperature": [float(m.temperature)], "reject": [float(m.reject)]}, schema=MODEL)
+
+    # SAMPLE_ROWS bags of at most ROWS features meet in one task, where the model is fitted; it alone comes to the driver.
+    # Rows of equal id, lang and length give one
     chosen = named.where(F.col("h") <= F.lit(last)).groupBy("h").agg(F.min(F.struct("text", "lang")).alias("x")).select("x.text", "x.lang")
-    got = chosen.mapInArrow(freed(bags), "lang string, rows binary, counts binary").toArrow()
-    got = sorted(zip(*(got.column(i).to_pylist() for i in range(3)), strict=True))
+    there = chosen.mapInArrow(freed(bags), "lang string, rows binary, counts binary").repartition(1)
+    got = there.mapInArrow(freed(teach), "languages array<string>, votes binary, bias binary, temperature double, reject double").toArrow().to_pylist()
     if not got:
         return None
-    return train([(np.frombuffer(r, np.int32), np.frombuffer(c, np.int32)) for _, r, c in got], [lang for lang, _, _ in got])
+    m = got[0]
+    return SubwordModel(m["languages"], np.frombuffer(m["votes"]).reshape(len(m["languages"]), ROWS), np.frombuffer(m["bias"]), m["temperature"], m["reject"])
 
 
 def predict(docs: DataFrame, model: SubwordModel | None, id_col: str = "doc_id") -> DataFrame:

@@ -136,6 +136,15 @@ def test_language_id(docs_of):
     assert li.fit(none) is None and li.predict(none, None).first()["lang_pred"] == "und" and li.keep_identified(none).count() == 0
 
 
+def test_only_the_fitted_model_comes_to_the_driver(docs_of, monkeypatch):
+    from pyspark.sql.classic.dataframe import DataFrame
+
+    rows, plain = [], DataFrame.toArrow
+    monkeypatch.setattr(DataFrame, "toArrow", lambda df: (rows.append(plain(df)), rows[-1])[1])
+    model = li.fit(docs_of([(i, sentence(lang, i), lang) for i, lang in enumerate(list(LANGS) * 60)]))
+    assert [t.num_rows for t in rows] == [1] and model.languages == sorted(LANGS)
+
+
 def test_held_out_is_never_read(docs_of):
     assert "crc32" in str(li.held_out())
 

@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
-
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -22,16 +20,25 @@ def source(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> Data
 
 
 def drained(stream: DataFrame, mode: str) -> DataFrame:
-    """Run until the source is empty; the sink is Parquet (append) or memory (complete, update)."""
+    """Run until the source is empty; results go to Parquet and never through the driver. Append: a file sink. Update and
+    complete: a folder a batch (written anew if a batch is run again); of complete results the last one alone is kept."""
     spark, check = stream.sparkSession, new_path(stream.sparkSession, "stream-state")
-    writer = stream.writeStream.outputMode(mode).option("checkpointLocation", check).trigger(availableNow=True)
+    writer, path = stream.writeStream.outputMode(mode).option("checkpointLocation", check).trigger(availableNow=True), new_path(spark, "stream-out")
     if mode == "append":
-        path = new_path(spark, "stream-out")
         writer.format("parquet").option("path", path).start().awaitTermination()
         return spark.read.schema(stream.schema).parquet(path)
-    name = f"rv_{uuid.uuid4().hex}"
-    writer.format("memory").queryName(name).start().awaitTermination()
-    return spark.table(name)
+    done: list[int] = []
+
+    def step(batch: DataFrame, i: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={i}")
+        if mode == "complete" and done and done[-1] != i:
+            drop(spark, f"{path}/batch={done.pop()}")
+        done.append(i)
+
+    writer.foreachBatch(step).start().awaitTermination()
+    if not done:
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(*[f"{path}/batch={i}" for i in sorted(set(done))])
 
 
 def _upkeep(stream: DataFrame, empty: DataFrame, merge, state_path: str | None) -> DataFrame:

@@ -66,3 +66,10 @@ def test_sessions_go_on_over_batches(spark, sf_dir, duck, tmp_path):
         ordered.where((F.col("i") >= a - lo + 1) & (F.col("i") < b - lo + 1)).drop("i").coalesce(1).write.mode("append").parquet(f"{tmp_path}/events.parquet")
     got = registry.queries["stream_session"](spark, str(tmp_path)).toPandas()
     assert rows_of(got) == rows_of(duck.execute(registry.sql["stream_session"]).df())
+
+
+@pytest.mark.parametrize("name", ["stream_session", "stream_tumbling", "stream_keyed_topk"])
+def test_results_of_streams_lie_in_files(spark, sf_dir, tmp_path, name):
+    """No sink holds them on the driver."""
+    got = registry.queries[name](spark, several_files(spark, sf_dir, tmp_path))
+    assert got.inputFiles() and all("/stream-out-" in f for f in got.inputFiles())

@@ -55,3 +55,21 @@ def test_equidepth_of_a_table(spark, sf_dir):
     sample = histo.score_hist_sample(r, {"price": 1.0}, 10, 0.5)
     assert np.abs(sample.bounds - h.bounds).max() < 0.1
     assert histo.to_equidepth(h, 5).masses == pytest.approx(np.full(5, 0.2))
+
+
+def test_exact_quantiles_never_hold_a_column(spark, sf_dir, monkeypatch):
+    """Values at ranks, by counts of cells alone: copies, one value, values closer than any cell."""
+    import pandas as pd
+    from pyspark.sql import functions as F
+
+    from rankviews.sources.ingest import as_relation
+
+    monkeypatch.setattr(histo, "TOLD_ROWS", 20)
+    monkeypatch.setattr(histo.F, "percentile", None)
+    rng = np.random.default_rng(5)
+    x = {"even": rng.random(3000), "few": rng.integers(0, 4, 3000) / 3, "near": np.where(rng.random(3000) < 0.9, 0.5 + rng.integers(0, 50, 3000) * 1e-16, rng.random(3000)), "one": np.full(3000, 0.25)}
+    df = spark.createDataFrame(pd.DataFrame({"tid": np.arange(3000)} | x))
+    r = as_relation(df, {a: F.col(a) for a in x}, F.col("tid"), normalise=False)
+    got = histo.attr_hist(r, 40, exact=True)
+    for a, v in x.items():
+        assert got[a].bounds == pytest.approx(np.quantile(v, np.linspace(0, 1, 41)), abs=1e-15)

@@ -42,6 +42,8 @@ BLOCK = 128
 #: A shingle whose hashed count is so far above the usual one is taken as frequent.
 HOT = 4096
 GROUP_BYTES = 4 << 20
+#: Pairs of a posting list that one group of blocks meets at most on average.
+GROUP_PAIRS = 1 << 18
 
 
 class ShingleHasher:
@@ -146,6 +148,13 @@ def _blocks(count: str, key: str = "doc") -> Column:
     return F.pmod(F.xxhash64(key), F.ceil(F.col(count) / BLOCK))
 
 
+def pair_groups(lists: DataFrame, least: int) -> int:
+    """Groups for the pairs of posting lists(tok, df): their number follows the pairs, which short texts with frequent
+    shingles have many of, and not the bytes of the texts."""
+    pairs = lists.agg(F.sum(F.col("df").cast("double") * F.col("df") / 2)).first()[0] or 0
+    return max(least, 1 + int(pairs // GROUP_PAIRS))
+
+
 def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id") -> DataFrame:
     """(doc, sig, n, root) per row: the size of its set and the smallest doc reachable by links."""
     spark, texts = docs.sparkSession, _texts(docs, id_col)
@@ -286,9 +295,10 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
 
     # all pairs of a posting list in different components, block by block
     now = labelled()
-    mixed = now.groupBy("tok").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("df")).where("lo < hi").select("tok", "df")
+    mixed = stored(now.groupBy("tok").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.count("*").alias("df")).where("lo < hi").select("tok", "df"))
+    many = pair_groups(mixed, groups)
     now = now.join(mixed, "tok").withColumn("i", _blocks("df"))
-    now = now.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.ceil(F.col("df") / BLOCK) - 1))).withColumn("g", F.pmod(F.xxhash64("tok", F.least("i", "j"), F.greatest("i", "j")), F.lit(groups)))
+    now = now.withColumn("j", F.explode(F.sequence(F.lit(0).cast("long"), F.ceil(F.col("df") / BLOCK) - 1))).withColumn("g", F.pmod(F.xxhash64("tok", F.least("i", "j"), F.greatest("i", "j")), F.lit(many)))
 
     def block_pairs(rows: pd.DataFrame) -> pd.DataFrame:
         found = []
@@ -325,9 +335,9 @@ def linked(docs: DataFrame, k: int = 3, percent: int = 90, id_col: str = "doc_id
         return pd.DataFrame(out, columns=["blk_a", "blk_b", "a", "bs"])
 
     pairs = now.select("g", "tok", "i", "j", "doc", "root", "n", "l", "blk").groupBy("g").applyInPandas(block_pairs, "a long, blk_a long, packed binary")
-    pairs = pairs.withColumn("h", F.pmod(F.xxhash64("a"), F.lit(groups))).groupBy("h").applyInPandas(enough, "blk_a long, blk_b long, a long, bs binary").withColumn("g", group_of)
+    pairs = pairs.withColumn("h", F.pmod(F.xxhash64("a"), F.lit(many))).groupBy("h").applyInPandas(enough, "blk_a long, blk_b long, a long, bs binary").withColumn("g", group_of)
     roots = stored(components(links.unionByName(verified(pairs)), spark))
-    forget(postings, *known)
+    forget(postings, mixed, *known)
 
     classes = reps.join(roots, reps["doc"] == roots["node"], "left").select(F.col("sig").alias("__sig"), F.coalesce("root", "doc").alias("root"))
     out = rows.join(classes, F.when(F.col("n") > 0, F.col("sig")) == F.col("__sig"), "left")

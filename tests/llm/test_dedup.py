@@ -166,3 +166,14 @@ def test_chains_of_near_copies_in_small_blocks(docs_of, prose, monkeypatch, bloc
         rows += [(ids.pop(), " ".join(other[:i] + base[i:])) for i in range(0, 40)]
     want = brute_links(rows, 3, 90)
     assert {r["doc"]: r["root"] for r in jj.linked(docs_of(rows)).collect()} == want
+
+
+def test_groups_of_pairs_follow_the_pairs_and_not_the_bytes(spark, docs_of, prose, monkeypatch):
+    lists = spark.createDataFrame([(1, 5000), (2, 3)], "tok long, df long")
+    assert jj.pair_groups(lists, 4) >= 5000**2 / 2 / jj.GROUP_PAIRS and jj.pair_groups(lists.limit(0), 4) == 4
+    # short texts that share two shingles of four or five; every fourth also has a near copy
+    docs = docs_of([(i, "a b c d " + prose(1 + i // 4 % 9, i // 4)) for i in range(120)])
+    seen = lambda: sorted(map(tuple, jj.linked(docs, 3, 50).select("doc", "n", "root").collect()))
+    usual = seen()
+    monkeypatch.setattr(jj, "GROUP_PAIRS", 10)
+    assert seen() == usual and len({r for _, _, r in usual}) > 1

@@ -100,3 +100,25 @@ def test_prefix_views_hold_their_rows_only(spark, sf_dir):
         assert v.n_rows == stored.count() == k
         want = [x["tid"] for x in r.df.orderBy(r.df["disc"].desc(), "tid").limit(k).collect()]
         assert [x["tid"] for x in read_prefix(spark, v, 1, k).orderBy("rank").collect()] == want
+
+
+def test_least_cost_without_following_dear_sets(spark, sf_dir, monkeypatch):
+    r, views, base, heads = workloads.pool(spark, sf_dir, "uniform2", {0, 1, 2})
+    assert views[3] is None
+    sets = [(v,) for v in (*views[:3], *base)] + [(views[0], base[0]), tuple(base), (views[1], views[2])]
+    q, merges = workloads.ask(r, 20), []
+    want = min(workloads.Costs(r, q, heads)(c) for c in sets)
+    monkeypatch.setattr(workloads, "lp_merge", lambda *a, **b: merges.append(1) or lp_merge(*a, **b))
+    cost = workloads.Costs(r, q, Heads(r))
+    assert cost.least(sets) == want and len(merges) < len(sets)
+    assert cost.least(sets[::-1]) == want
+
+
+def test_views_and_buckets_of_the_grid(spark, sf_dir):
+    from rankviews.plans import histo
+
+    _, views, base, _ = workloads.pool(spark, sf_dir, "part", {4}, base=False)
+    assert [v is not None for v in views] == [False] * 4 + [True, False] and base == []
+    r = relation(spark, sf_dir, "orders")
+    h = histo.attr_hist(r, 20_000)
+    assert all(len(x.bounds) == 20_001 and (np.diff(x.bounds) >= 0).all() for x in h.values())

@@ -73,3 +73,24 @@ def test_exact_quantiles_never_hold_a_column(spark, sf_dir, monkeypatch):
     got = histo.attr_hist(r, 40, exact=True)
     for a, v in x.items():
         assert got[a].bounds == pytest.approx(np.quantile(v, np.linspace(0, 1, 41)), abs=1e-15)
+
+
+def test_many_bounds_are_at_their_ranks(spark, monkeypatch):
+    """More bounds than percentile_approx tells apart: copies, one value, rows dealt in chunks, and no literal of them."""
+    import pandas as pd
+
+    from rankviews.sources.ingest import as_relation
+
+    rng = np.random.default_rng(6)
+    n, buckets = 60_000, 15_000
+    x = {"even": rng.random(n), "few": rng.integers(0, 4, n) / 3, "low": rng.random(n) ** 9, "one": np.full(n, 0.25)}
+    r = as_relation(spark.createDataFrame(pd.DataFrame({"tid": np.arange(n)} | x)), {a: F.col(a) for a in x}, F.col("tid"), normalise=False)
+    monkeypatch.setattr(histo, "GROUP_ROWS", 7_000)
+    monkeypatch.setattr(histo, "CHUNK_ROWS", 9_000)
+    asked, lit = [], histo.F.lit
+    monkeypatch.setattr(histo.F, "lit", lambda v: asked.append(np.size(v)) or lit(v))
+    got = histo.attr_hist(r, buckets)
+    assert max(asked, default=0) < 100
+    for a, v in x.items():
+        ranks = np.maximum(-(-np.arange(buckets + 1) * n // buckets), 1)
+        assert (got[a].bounds == np.sort(v)[ranks - 1]).all() and len(got[a].masses) == buckets

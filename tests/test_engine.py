@@ -83,6 +83,23 @@ def test_distributed_probes_give_the_same_depth(spark, sf_dir, monkeypatch):
     assert far[1].depth == local[1].depth and tids(far[0]) == tids(local[0])
 
 
+@pytest.mark.parametrize("ties", ["canonical", "any"])
+def test_deep_heads_bring_only_entering_rows(spark, sf_dir, monkeypatch, ties):
+    """Deeper than the driver's rows: it gets those that are among the best k when read, and few jobs find the depth."""
+    from rankviews.plans import merge
+
+    r = relation(spark, sf_dir, "lineitem")
+    views = [build_view(r, n, w) for n, w in (("x", {"tax": 1.0}), ("y", {"price": 1.0, "disc": 1.0}))]
+    q, heads = RankQuery(registry.named(r.attrs, (3, 2, 4)), 20, ties=ties), merge.Heads(r)
+    local = lp_merge(r, q, views)
+    assert local[1].sorted > 700
+    monkeypatch.setattr(merge, "LOCAL_ROWS", 700)
+    far = lp_merge(r, q, views, heads=heads)
+    assert far[1].depth == local[1].depth and far[1].kth == local[1].kth and far[1].ceiling == local[1].ceiling
+    assert [tuple(x) for x in far[0].collect()] == [tuple(x) for x in local[0].collect()]
+    assert all(len(x) <= 350 for x in heads.tid.values()) and far[1].jobs < 15
+
+
 def test_binding_views_keep_the_depth(spark, sf_dir):
     r = relation(spark, sf_dir, "lineitem")
     views = registry.views(spark, sf_dir, "lineitem", "abcde")

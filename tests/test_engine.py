@@ -83,6 +83,23 @@ def test_distributed_probes_give_the_same_depth(spark, sf_dir, monkeypatch):
     assert far[1].depth == local[1].depth and tids(far[0]) == tids(local[0])
 
 
+def test_pages_grow_with_the_table(spark, monkeypatch):
+    """Short pages in small tables; in larger ones longer, so that a full read has few of them, and reads stay right."""
+    from pyspark.sql import functions as F
+
+    from rankviews.sources import store
+    from rankviews.sources.ingest import as_relation
+    from rankviews.sources.views import read_prefix
+
+    monkeypatch.setattr(store, "PAGES", 5, raising=False)
+    df = spark.range(0, 6_000, 1, 3).select("id", ((F.col("id") * 7_919) % 6_000).cast("double").alias("x"))
+    r = as_relation(df, {"x": F.col("x")}, F.col("id"))
+    v = build_view(r, "x", {"x": 1.0})
+    one = read_prefix(spark, v, 3_001, 3_001)
+    assert [x["rank"] for x in one.collect()] == [3_001] and 200 < store.scanned_rows(one) <= 1_200
+    assert read_prefix(spark, v, 1_195, 1_206).orderBy("rank").toPandas()["score"].tolist() == [(5_999 - i) / 5_999 for i in range(1_194, 1_206)]
+
+
 @pytest.mark.parametrize("ties", ["canonical", "any"])
 def test_deep_heads_bring_only_entering_rows(spark, sf_dir, monkeypatch, ties):
     """Deeper than the driver's rows: it gets those that are among the best k when read, and few jobs find the depth."""
